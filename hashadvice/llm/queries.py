@@ -2,15 +2,47 @@
 
 from __future__ import annotations
 
-from . import exact_dedup
+from pyspark.sql import functions as F
+
+from . import bpe, exact_dedup, packing, simple8b, url_filter
 from .common import ship, table
 
 
+def op3_bpe(spark, sf_dir):
+    docs = table(spark, sf_dir, "documents", "doc_id", "text")
+    return bpe.decode(bpe.encode(docs)).select(
+        "doc_id",
+        (F.octet_length("ids") / 4).cast("long").alias("n_tokens"),
+        F.sha2("ids", 256).alias("ids_sha256"),
+        F.sha2("text", 256).alias("decoded_sha256"),
+    )
+
+
 def op4_exact_dedup(spark, sf_dir):
     return exact_dedup.group_copies(table(spark, sf_dir, "documents", "doc_id", "text"))
 
 
+def op5_url_filter(spark, sf_dir):
+    return url_filter.judge(table(spark, sf_dir, "pages", "page_id", "url"))
+
+
+def op9_token_file(spark, sf_dir):
+    docs = table(spark, sf_dir, "documents", "doc_id", "text")
+    return simple8b.round_trip(docs).select(
+        "doc_id", "start", (F.octet_length("ids") / 4).cast("long").alias("n_tokens"), F.crc32("ids").alias("ids_crc32")
+    )
+
+
+def op10_packing(spark, sf_dir):
+    docs = table(spark, sf_dir, "documents", "doc_id", "source", "text")
+    return packing.pack(docs).select("doc_id", "start", "length", F.crc32("ids").alias("ids_crc32"), "doc_tokens", "sequence_id", "offset", "queue")
+
+
 QUERIES = {
+    "op3_bpe": op3_bpe,
+    "op5_url_filter": op5_url_filter,
+    "op9_token_file": op9_token_file,
+    "op10_packing": op10_packing,
     "op4_exact_dedup": op4_exact_dedup,
 }
 
