@@ -4,10 +4,17 @@ from __future__ import annotations
 
 from pyspark.sql import functions as F
 
-from . import bpe, exact_dedup, packing, simple8b, url_filter
+from . import bpe, exact_dedup, lang_id, packing, secrets, simple8b, url_filter
 from .common import ship, table
 
 
+def op1_secret_scan(spark, sf_dir):
+    found = secrets.scan(table(spark, sf_dir, "documents", "doc_id", "text"))
+    base = F.filter("spans", lambda s: s.kind.isin(*secrets.BASE))
+    n = lambda kind: F.size(F.filter("spans", lambda s: s.kind == kind)).cast("long").alias(f"n_{kind}")
+    return found.select("doc_id", *map(n, secrets.BASE), F.sha2(secrets.joined(base), 256).alias("base_sha256"), secrets.joined(F.col("spans")).alias("spans"))
+
+
 def op3_bpe(spark, sf_dir):
     docs = table(spark, sf_dir, "documents", "doc_id", "text")
     return bpe.decode(bpe.encode(docs)).select(
@@ -26,6 +33,10 @@ def op5_url_filter(spark, sf_dir):
     return url_filter.judge(table(spark, sf_dir, "pages", "page_id", "url"))
 
 
+def op6_language_id(spark, sf_dir):
+    return lang_id.identify(table(spark, sf_dir, "documents", "doc_id", "lang", "text"))
+
+
 def op9_token_file(spark, sf_dir):
     docs = table(spark, sf_dir, "documents", "doc_id", "text")
     return simple8b.round_trip(docs).select(
@@ -39,8 +50,10 @@ def op10_packing(spark, sf_dir):
 
 
 QUERIES = {
+    "op1_secret_scan": op1_secret_scan,
     "op3_bpe": op3_bpe,
     "op5_url_filter": op5_url_filter,
+    "op6_language_id": op6_language_id,
     "op9_token_file": op9_token_file,
     "op10_packing": op10_packing,
     "op4_exact_dedup": op4_exact_dedup,
