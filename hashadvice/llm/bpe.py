@@ -23,13 +23,12 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import whole_text
-from .fast_bpe import Encoder, encoder
+from .common import slices, whole_text
+from .fast_bpe import IDS, Encoder, encoder
 
 LEAF_CHARS = 65_536
 #: No pre-token border depends on more than so many characters after it.
 GUARD = 32
-IDS = np.dtype("<u4")
 
 
 @dataclass
@@ -56,9 +55,9 @@ def span_of(enc: Encoder, text: str, start: int, end: int) -> Span:
     enc.ids_of([words])
     found = [enc.known[w] for w in words]
     enc.forget()
-    sizes = np.fromiter(map(len, found), dtype=np.int64, count=len(found))
+    sizes = np.fromiter(map(len, found), dtype=np.int64, count=len(found)) // 4
     chars = np.fromiter(map(len, words), dtype=np.int64, count=len(words))
-    ids = np.fromiter((i for f in found for i in f), dtype=IDS, count=int(sizes.sum()))
+    ids = np.frombuffer(b"".join(found), dtype=IDS)
     return Span(start, end, ids, start + np.cumsum(chars) - chars, np.cumsum(sizes) - sizes)
 
 
@@ -93,15 +92,21 @@ def join_tree(enc: Encoder, text: str, spans: list[Span]) -> np.ndarray:
     return spans[0].ids if spans else np.zeros(0, IDS)
 
 
-def encode(docs: DataFrame, tokenizer: str = "byte_bpe_50k.json", leaf_chars: int = LEAF_CHARS) -> DataFrame:
-    """doc_id, ids: the ids of each whole text as little-endian unsigned 32-bit integers."""
+def encode(docs: DataFrame, tokenizer: str = "byte_bpe_50k.json", leaf_chars: int = LEAF_CHARS, decoded: bool = False) -> DataFrame:
+    """doc_id, ids: the ids of each whole text as little-endian unsigned 32-bit integers.
+
+    decoded: adds ``text``, decoded from the ids by the same worker, as ``decode`` would."""
     rows = docs.select("doc_id", whole_text().alias("text"))
+    more = ", text string" if decoded else ""
 
     def plain(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         enc = encoder(tokenizer)
-        for b in batches:
-            ids = pa.array([i.astype(IDS).tobytes() for i in enc.encode_all(b.column("text").to_pylist())], pa.binary())
-            yield pa.RecordBatch.from_arrays([b.column("doc_id"), ids], ["doc_id", "ids"])
+        for b in slices(batches):
+            ids = enc.encode_all(b.column("text").to_pylist())
+            arrays = {"doc_id": b.column("doc_id"), "ids": pa.array(ids, pa.binary())}
+            if decoded:
+                arrays["text"] = pa.array(map(enc.decode, ids), pa.string())
+            yield pa.RecordBatch.from_pydict(arrays)
 
     def leaves(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         enc = encoder(tokenizer)
@@ -118,10 +123,11 @@ def encode(docs: DataFrame, tokenizer: str = "byte_bpe_50k.json", leaf_chars: in
             spans.append(Span(at, at + len(r.leaf), np.frombuffer(r.ids, IDS), at + np.frombuffer(r.marks, "<i8"), np.frombuffer(r.first, "<i8")))
             at += len(r.leaf)
         ids = join_tree(enc, "".join(group["leaf"]), spans).astype(IDS).tobytes()
-        return pd.DataFrame({"doc_id": [group["doc_id"].iloc[0]] * int(group["copies"].iloc[0]), "ids": ids}).astype({"doc_id": "Int64"})
+        out = {"doc_id": [group["doc_id"].iloc[0]] * int(group["copies"].iloc[0]), "ids": ids}
+        return pd.DataFrame(out | ({"text": enc.decode(ids)} if decoded else {})).astype({"doc_id": "Int64"})
 
     id_type = f"doc_id {docs.schema['doc_id'].dataType.simpleString()}"
-    short = rows.where(F.char_length("text") <= leaf_chars).mapInArrow(plain, f"{id_type}, ids binary")
+    short = rows.where(F.char_length("text") <= leaf_chars).mapInArrow(plain, f"{id_type}, ids binary{more}")
     long = (
         rows.where(F.char_length("text") > leaf_chars)
         .groupBy("doc_id", "text")
@@ -133,7 +139,7 @@ def encode(docs: DataFrame, tokenizer: str = "byte_bpe_50k.json", leaf_chars: in
         .repartition("whole", "no")
         .mapInPandas(leaves, f"{id_type}, copies long, whole string, no int, leaf string, ids binary, marks binary, first binary")
         .groupBy("doc_id", "whole")
-        .applyInPandas(joined, f"{id_type}, ids binary")
+        .applyInPandas(joined, f"{id_type}, ids binary{more}")
     )
     return short.unionByName(long)
 
@@ -143,8 +149,8 @@ def decode(encoded: DataFrame, tokenizer: str = "byte_bpe_50k.json", ids: str =
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         enc = encoder(tokenizer)
-        for b in batches:
-            text = pa.array([enc.decode(np.frombuffer(i.as_buffer(), IDS)) for i in b.column(ids)], pa.string())
+        for b in slices(batches, ids):
+            text = pa.array(map(enc.decode, b.column(ids).to_pylist()), pa.string())
             yield pa.RecordBatch.from_arrays([*b.columns, text], [*b.schema.names, "text"])
 
     return encoded.mapInArrow(run, f"{', '.join(f'{f.name} {f.dataType.simpleString()}' for f in encoded.schema)}, text string")

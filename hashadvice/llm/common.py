@@ -5,7 +5,13 @@ from __future__ import annotations
 import os
 import tempfile
 import uuid
+import zlib
+from collections.abc import Iterator
 
+import numpy as np
+import pandas as pd
+import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -41,6 +47,18 @@ def table(spark: SparkSession, sf_dir: str, name: str, *cols: str) -> DataFrame:
     return df.select(*cols) if cols else df
 
 
+def slices(batches: Iterator[pa.RecordBatch], column: str = "text", size: int = 1 << 20) -> Iterator[pa.RecordBatch]:
+    """The rows in parts of about ``size`` bytes of one column, so that little is held at a time."""
+    for b in batches:
+        ends = np.cumsum(pc.fill_null(pc.binary_length(b.column(column)), 0).to_numpy(zero_copy_only=False))
+        at = 0
+        while at < b.num_rows:
+            before = int(ends[at - 1]) if at else 0
+            end = max(at + 1, int(np.searchsorted(ends, before + size, "right")))
+            yield b.slice(at, end - at)
+            at = end
+
+
 def whole_text(text: str = "text") -> Column:
     return F.coalesce(F.col(text), F.lit(""))
 
@@ -72,3 +90,39 @@ def maybe_in(df: DataFrame, key: str, bits: DataFrame) -> DataFrame:
         F.expr("true") & ((F.call_function("shiftright", byte, F.pmod("_at", F.lit(8)).cast("int"))).bitwiseAND(1) == 1)
     )
     return hit.select(*df.columns)
+
+
+#: Counters in one row of a table that tasks fill together.
+ROW = 1 << 14
+
+
+def counter_rows(counts: np.ndarray) -> Iterator[pa.RecordBatch]:
+    """A task's counters, as (row, counts) for ``counter_table``."""
+    counts = counts.astype(np.int64)
+    for i in range(0, len(counts), ROW):
+        part = counts[i : i + ROW]
+        if part.any():
+            yield pa.RecordBatch.from_pydict({"row": pa.array([i // ROW], pa.int32()), "counts": pa.array([zlib.compress(part.tobytes(), 1)], pa.binary())})
+
+
+COUNTER_ROWS = "row int, counts binary"
+
+
+def counter_table(parts: DataFrame, size: int) -> np.ndarray:
+    """The sum of all tasks' counters: ``size`` numbers, whatever the data, on the driver.
+
+    Tasks' rows are added in two levels, so none meets more than a share of them."""
+
+    def total(group: pd.DataFrame) -> pd.DataFrame:
+        out = 0
+        for c in group["counts"]:
+            out = out + np.frombuffer(zlib.decompress(c), np.int64)
+        return pd.DataFrame({"row": group["row"].iloc[:1], "counts": [zlib.compress(out.tobytes(), 1)]})
+
+    parts = parts.withColumn("part", F.pmod(F.spark_partition_id(), F.lit(64)))
+    parts = parts.groupBy("row", "part").applyInPandas(total, COUNTER_ROWS)
+    out = np.zeros(size, np.int64)
+    for r in parts.groupBy("row").applyInPandas(total, COUNTER_ROWS).toLocalIterator():
+        got = np.frombuffer(zlib.decompress(bytes(r["counts"])), np.int64)
+        out[r["row"] * ROW : r["row"] * ROW + len(got)] = got
+    return out

@@ -11,6 +11,8 @@ import itertools
 import json
 import os
 import re
+import sys
+from array import array
 
 import numpy as np
 
@@ -35,6 +37,13 @@ def vocabulary(name: str) -> str:
     return _tokenizer_assets.path(name)
 
 
+IDS = np.dtype("<u4")
+
+
+def as_bytes(ids: list[int]) -> bytes:
+    return array("I", ids).tobytes() if sys.byteorder == "little" else np.array(ids, IDS).tobytes()
+
+
 class Encoder:
     """ids of whole texts, as the library gives them without added special tokens."""
 
@@ -50,11 +59,9 @@ class Encoder:
             kind = json.load(f)
         self.lower = kind["normalizer"] is not None
         self.pattern = WORD if self.lower else BYTE
-        self.known: dict[str, tuple[int, ...]] = {}
+        self.known: dict[str, bytes] = {}
+        self.table = dict(enumerate(self.alphabet()))
         if not self.lower:
-            from tokenizers.pre_tokenizers import ByteLevel
-
-            self.bytewise = ByteLevel(add_prefix_space=False, use_regex=False)
             names = self.tokenizer.get_vocab(with_added_tokens=True)
             back = {c: b for b, c in enumerate(self.alphabet())}
             self.bytes = [b""] * (max(names.values()) + 1)
@@ -67,9 +74,9 @@ class Encoder:
         other = iter(range(256, 512))
         return [chr(b) if b in plain else chr(next(other)) for b in range(256)]
 
-    def decode(self, ids: np.ndarray) -> str:
+    def decode(self, ids: bytes) -> str:
         """Text of byte-level ids, special ones included."""
-        return b"".join(map(self.bytes.__getitem__, ids.tolist())).decode("utf-8", "replace")
+        return b"".join(map(self.bytes.__getitem__, np.frombuffer(ids, IDS).tolist())).decode("utf-8", "replace")
 
     def model_ids(self, mapped: str) -> list[int]:
         return [t.id for t in self.tokenizer.model.tokenize(mapped)]
@@ -94,10 +101,10 @@ class Encoder:
                 return a[:i] + mid + b[j:]
             window *= 2
 
-    def long_word(self, word: str) -> tuple[int, ...]:
+    def long_word(self, word: str) -> bytes:
         if self.lower:
-            return tuple(self.tokenizer.encode(word, add_special_tokens=False).ids)
-        return tuple(self.tree(self.bytewise.pre_tokenize_str(word)[0][0]))
+            return self.whole(word)
+        return as_bytes(self.tree(word.encode().decode("latin-1").translate(self.table)))
 
     def split(self, text: str) -> list[str] | None:
         """Pre-tokens, or None if the library must split."""
@@ -106,15 +113,15 @@ class Encoder:
         return self.pattern.findall(text.lower() if self.lower else text)
 
     def learn(self, words: set[str]) -> None:
+        """Encode new pre-tokens by the model alone, in byte characters."""
         if len(self.known) + len(words) > MOST:
             self.known.clear()
-        words = list(words)
-        for i in range(0, len(words), 20_000):
-            part = words[i : i + 20_000]
-            self.known.update(zip(part, (tuple(e.ids) for e in self.tokenizer.encode_batch_fast(part, add_special_tokens=False)), strict=True))
+        ids, known, table = self.model_ids, self.known, self.table
+        for w in words:
+            known[w] = as_bytes(ids(w.encode().decode("latin-1").translate(table)))
 
-    def whole(self, text: str) -> np.ndarray:
-        return np.array(self.tokenizer.encode(text, add_special_tokens=False).ids, dtype=np.uint32)
+    def whole(self, text: str) -> bytes:
+        return as_bytes(self.tokenizer.encode(text, add_special_tokens=False).ids)
 
     def ids_of(self, words: list[list[str] | None]) -> None:
         """Make sure that all pre-tokens of these texts are known."""
@@ -137,23 +144,14 @@ class Encoder:
             self.known.pop(w, None)
         self.passing = frozenset()
 
-    def encode_all(self, texts: list[str]):
-        """ids of each text as uint32, for about a megabyte of text at a time."""
-        at = 0
-        while at < len(texts):
-            end, size = at, 0
-            while end < len(texts) and (size < 1 << 20 or end == at):
-                size += len(texts[end])
-                end += 1
-            parts = [self.split(t) for t in texts[at:end]]
-            self.ids_of(parts)
-            for text, words in zip(texts[at:end], parts, strict=True):
-                if words is None:
-                    yield self.whole(text)
-                else:
-                    yield np.fromiter(itertools.chain.from_iterable(map(self.known.__getitem__, words)), dtype=np.uint32)
-            self.forget()
-            at = end
+    def encode_all(self, texts: list[str]) -> list[bytes]:
+        """ids of each text, as little-endian unsigned 32-bit integers."""
+        parts = [self.split(t) for t in texts]
+        self.ids_of(parts)
+        known = self.known.__getitem__
+        out = [self.whole(t) if words is None else b"".join(map(known, words)) for t, words in zip(texts, parts, strict=True)]
+        self.forget()
+        return out
 
 
 _encoders: dict[str, Encoder] = {}

@@ -27,8 +27,10 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .common import slices
+
 TRAIN_CHARS, ALL_CHARS, MAX_LANGS = 40_000, 200_000, 64
-SYMBOLS, BLOCK, GROUP_CHARS = 48, 512, 4_000_000
+SYMBOLS, BLOCK, GROUP_BYTES = 48, 512, 4 << 20
 OTHER, PAD = SYMBOLS - 2, SYMBOLS - 1
 
 
@@ -176,18 +178,9 @@ def identify(docs: DataFrame, labelled: dict[str, str] | None = None) -> DataFra
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         m = model(known.value) if known.value else None
-        for b in batches:
+        for b in slices(batches, size=GROUP_BYTES):
             texts = [t or "" for t in b.column("text").to_pylist()]
-            langs, scores, at = [], [], 0
-            while at < len(texts):
-                end, size = at, 0
-                while end < len(texts) and (size < GROUP_CHARS or end == at):
-                    size += len(texts[end])
-                    end += 1
-                found = m.predict(texts[at:end]) if m else (["und"] * (end - at), [0.0] * (end - at))
-                langs += found[0]
-                scores += found[1]
-                at = end
+            langs, scores = m.predict(texts) if m else (["und"] * len(texts), [0.0] * len(texts))
             yield pa.RecordBatch.from_arrays([b.column("doc_id"), b.column("held_out"), pa.array(langs, pa.string()), pa.array(scores, pa.float64())], ["doc_id", "held_out", "lang_pred", "score"])
 
     id_type = docs.schema["doc_id"].dataType.simpleString()

@@ -29,7 +29,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import whole_text, written
+from .common import slices, whole_text, written
 from .fast_bpe import encoder
 
 LENGTH, WINDOW, END_ID, QUEUES = 4096, 65_536, 2, 256
@@ -99,15 +99,16 @@ def encode(docs: DataFrame, tokenizer: str, end_id: int) -> tuple[DataFrame, int
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         enc, part, sent = encoder(tokenizer), TaskContext.get().partitionId(), defaultdict(int)
-        for b in batches:
+        end = np.array([end_id], IDS).tobytes()
+        for b in slices(batches):
             queues, before, sizes, ids = [], [], [], []
             for source, found in zip(b.column("source").to_pylist(), enc.encode_all(b.column("text").to_pylist()), strict=True):
                 q = names.get(source, QUEUES - 1)
                 queues.append(q)
                 before.append(sent[q])
-                sizes.append(len(found) + 1)
-                sent[q] += len(found) + 1
-                ids.append(np.append(found, np.uint32(end_id)).astype(IDS).tobytes())
+                ids.append(found + end)
+                sizes.append(len(ids[-1]) // 4)
+                sent[q] += sizes[-1]
             arrays = [b.column("doc_id"), pa.array([part] * len(ids), pa.int32()), pa.array(queues, pa.int32()), pa.array(before, pa.int64()), pa.array(sizes, pa.int64()), pa.array(ids, pa.binary())]
             yield pa.RecordBatch.from_arrays(arrays, ["doc_id", "part", "queue", "before", "n", "ids"])
 
@@ -141,7 +142,7 @@ def pack(
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         rounds = Rounds(totals, weights, window, length)
-        for b in batches:
+        for b in slices(batches, "ids"):
             rows, chunks = [], []
             for i, (queue, first, n, ids) in enumerate(zip(*(b.column(c).to_pylist() for c in ("queue", "first", "n", "ids")), strict=True)):
                 for start, take, seq, offset in rounds.pieces(queue, first, n):

@@ -24,7 +24,7 @@ import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import key_filter, maybe_in, shared_dir, whole_text
+from .common import key_filter, maybe_in, shared_dir, slices, whole_text
 
 #: Fixed values: (kind, pattern, letters in either case, group whose length counts, least length).
 RULES = (
@@ -88,7 +88,7 @@ def _scan(texts: DataFrame, rules: RuleSet) -> DataFrame:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         compiled = rules.compiled()
-        for b in batches:
+        for b in slices(batches, size=8 << 20):
             spans = [()] * b.num_rows
             for i in pc.indices_nonzero(pc.match_substring_regex(b.column("text"), hint)).to_pylist():
                 spans[i] = find(b.column("text")[i].as_py(), compiled)

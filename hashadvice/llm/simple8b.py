@@ -21,7 +21,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import shared_dir, whole_text
+from .common import shared_dir, slices, whole_text
 from .fast_bpe import encoder
 
 #: Fixed values of the coding: ids in a word and bits of each, by selector.
@@ -42,14 +42,17 @@ def pack(values: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     v[at] = 0
     if not n:
         return np.zeros(0, np.uint64), at.astype(np.uint32), high
-    bits = np.zeros(n, np.int64)
-    for b in range(ESCAPE_BITS):
-        bits += (v >> np.uint64(b)) > 0
+    bits = np.frexp(v.astype(np.float64))[1]
     best = np.full(n, len(COUNTS) - 1)
     for s in range(len(COUNTS) - 2, -1, -1):
-        over = np.where(bits > WIDTHS[s], np.arange(n), n + COUNTS[0])
-        room = np.minimum.accumulate(over[::-1])[::-1] - np.arange(n)
-        best[room >= COUNTS[s]] = s
+        wide = np.flatnonzero(bits > WIDTHS[s])  # the next id that is too wide ends what fits
+        gaps = np.diff(np.r_[-1, wide, n + COUNTS[0]])
+        fits = gaps > COUNTS[s]
+        ends = np.cumsum(gaps)[fits] - COUNTS[s]
+        run = np.zeros(n + 1, np.int64)
+        np.add.at(run, np.minimum(ends - gaps[fits] + COUNTS[s], n), 1)
+        np.add.at(run, np.minimum(ends, n), -1)
+        best[np.cumsum(run[:n]) > 0] = s
     step, starts, i = COUNTS[best].tolist(), [], 0
     while i < n:
         starts.append(i)
@@ -104,11 +107,11 @@ def write(docs: DataFrame, path: str, tokenizer: str = "word_bpe_49k.json", end_
             before, block, ids, names, held = before + held, block + 1, [], [], 0
             return out
 
-        for b in batches:
+        for b in slices(batches):
             for name, found in zip(b.column("doc_id").to_pylist(), enc.encode_all(b.column("text").to_pylist()), strict=True):
-                ids.append(np.append(found, np.uint32(end_id)))
+                ids.append(np.append(np.frombuffer(found, "<u4"), np.uint32(end_id)))
                 names.append(name)
-                held += len(found) + 1
+                held += len(ids[-1])
                 if held >= BLOCK_IDS:
                     yield flush()
         if ids:
@@ -126,7 +129,7 @@ def read(spark, path: str) -> DataFrame:
     base = parts.select("part", (F.sum("n").over(Window.orderBy("part")) - F.col("n")).alias("base"))
 
     def documents(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
+        for b in slices(batches, "words"):
             for r in b.to_pylist():
                 values = unpack(np.frombuffer(r["words"], "<u8"), r["n_ids"], np.frombuffer(r["escape_at"], "<u4"), np.frombuffer(r["escaped"], "<u8")).astype("<u4")
                 lengths = np.array(r["lengths"], dtype=np.int64)
