@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import functions as F
 
-from . import bpe, exact_dedup, lang_id, packing, secrets, simple8b, url_filter
+from . import bpe, context_mixing, exact_dedup, lang_id, ngram_join, packing, secrets, simple8b, url_filter
 from .common import ship, table
 
 
@@ -15,9 +15,13 @@ def op1_secret_scan(spark, sf_dir):
     return found.select("doc_id", *map(n, secrets.BASE), F.sha2(secrets.joined(base), 256).alias("base_sha256"), secrets.joined(F.col("spans")).alias("spans"))
 
 
+def op2_ngram_join(spark, sf_dir):
+    return ngram_join.classes(table(spark, sf_dir, "documents", "doc_id", "text"))
+
+
 def op3_bpe(spark, sf_dir):
     docs = table(spark, sf_dir, "documents", "doc_id", "text")
-    return bpe.decode(bpe.encode(docs)).select(
+    return bpe.encode(docs, decoded=True).select(
         "doc_id",
         (F.octet_length("ids") / 4).cast("long").alias("n_tokens"),
         F.sha2("ids", 256).alias("ids_sha256"),
@@ -37,6 +41,10 @@ def op6_language_id(spark, sf_dir):
     return lang_id.identify(table(spark, sf_dir, "documents", "doc_id", "lang", "text"))
 
 
+def op7_context_mixing(spark, sf_dir):
+    return context_mixing.score(table(spark, sf_dir, "documents", "doc_id", "text"))
+
+
 def op9_token_file(spark, sf_dir):
     docs = table(spark, sf_dir, "documents", "doc_id", "text")
     return simple8b.round_trip(docs).select(
@@ -51,9 +59,11 @@ def op10_packing(spark, sf_dir):
 
 QUERIES = {
     "op1_secret_scan": op1_secret_scan,
+    "op2_ngram_join": op2_ngram_join,
     "op3_bpe": op3_bpe,
     "op5_url_filter": op5_url_filter,
     "op6_language_id": op6_language_id,
+    "op7_context_mixing": op7_context_mixing,
     "op9_token_file": op9_token_file,
     "op10_packing": op10_packing,
     "op4_exact_dedup": op4_exact_dedup,
