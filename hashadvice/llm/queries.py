@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import functions as F
 
-from . import bpe, context_mixing, exact_dedup, lang_id, ngram_join, packing, secrets, simple8b, url_filter
+from . import bpe, context_mixing, exact_dedup, lang_id, ngram_join, nn_descent, packing, secrets, simple8b, url_filter
 from .common import ship, table
 
 
@@ -45,6 +45,10 @@ def op7_context_mixing(spark, sf_dir):
     return context_mixing.score(table(spark, sf_dir, "documents", "doc_id", "text"))
 
 
+def op8_nn_descent(spark, sf_dir):
+    return nn_descent.nearest(table(spark, sf_dir, "embeddings", "vec_id", "embedding"), k=20, every=20)
+
+
 def op9_token_file(spark, sf_dir):
     docs = table(spark, sf_dir, "documents", "doc_id", "text")
     return simple8b.round_trip(docs).select(
@@ -64,6 +68,7 @@ QUERIES = {
     "op5_url_filter": op5_url_filter,
     "op6_language_id": op6_language_id,
     "op7_context_mixing": op7_context_mixing,
+    "op8_nn_descent": op8_nn_descent,
     "op9_token_file": op9_token_file,
     "op10_packing": op10_packing,
     "op4_exact_dedup": op4_exact_dedup,
