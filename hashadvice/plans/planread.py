@@ -64,7 +64,7 @@ def joins(df: DataFrame) -> list[FoundJoin]:
                     if child.getClass().getSimpleName() == "AttributeReference" and child.exprId().id() in origin:
                         origin[x.exprId().id()] = origin[child.exprId().id()]
         elif kind == "Join":
-            size = lambda p: int(p.stats().sizeInBytes().toString())
+            size = lambda p: int(str(p.stats().sizeInBytes()))
             got = keys_of.unapply(plan)
             pairs, bad = [], 0
             if got.isDefined():

@@ -19,7 +19,7 @@ def source(spark: SparkSession, path: str, schema, files_per_trigger: int = 1) -
 
 def facts(log: DataFrame, weighed: DataFrame) -> DataFrame:
     """Stream-static join of the log with the weighed templates (a small, fixed list)."""
-    hit = log.join(F.broadcast(weighed), F.col("k").between(F.col("k_lo"), F.col("k_hi")))
+    hit = log.withColumn("ts", F.col("ts").cast("timestamp")).join(F.broadcast(weighed), F.col("k").between(F.col("k_lo"), F.col("k_hi")))
     return canonical(hit.select("cluster", F.col("event_id").alias("query_id"), "ts", *ENDS, "b1", "b2", "w"))
 
 
@@ -53,19 +53,19 @@ def current(spark: SparkSession, path: str) -> JoinGraph:
 def hourly(df: DataFrame, late: str = "2 hours") -> DataFrame:
     """Tumbling hours: network bytes (all weights) and runs."""
     w = df.withWatermark("ts", late).groupBy(F.window("ts", "1 hour")).agg(F.sum("w").alias("network_bytes"), F.count("*").alias("runs"))
-    return w.select(F.col("window.start").alias("hour"), "network_bytes", "runs")
+    return w.select(F.col("window.start").cast("timestamp_ntz").alias("hour"), "network_bytes", "runs")
 
 
 def sliding(df: DataFrame, late: str = "1 day", length: str = "7 days", hop: str = "1 day") -> DataFrame:
     """The graph of each observation window."""
     w = df.withWatermark("ts", late).groupBy(F.window("ts", length, hop), *ENDS).agg(F.sum("w").alias("weight"), F.count("*").alias("runs"))
-    return w.select(F.col("window.start").alias("start"), *ENDS, "weight", "runs")
+    return w.select(F.col("window.start").cast("timestamp_ntz").alias("start"), *ENDS, "weight", "runs")
 
 
 def sessions(df: DataFrame, gap: str = "6 hours", late: str = "2 hours") -> DataFrame:
     """Stretches of activity of each cluster."""
     w = df.withWatermark("ts", late).groupBy("cluster", F.session_window("ts", gap).alias("s")).agg(F.count("*").alias("runs"))
-    return w.select("cluster", F.col("s.start").alias("start"), F.col("s.end").alias("end"), "runs")
+    return w.select("cluster", F.col("s.start").cast("timestamp_ntz").alias("start"), F.col("s.end").cast("timestamp_ntz").alias("end"), "runs")
 
 
 def with_scans(runs: DataFrame, scans: DataFrame, within: str = "1 hour") -> DataFrame:
