@@ -86,7 +86,7 @@ def build_index(docs: DataFrame, capacity: int = 100_000) -> DataFrame:
 
 
 def group_copies(docs: DataFrame, capacity: int = 100_000) -> DataFrame:
-    """One row per document: doc_id, keep_id, group_size, kept, text_sha256, bucket depth left out."""
+    """One row per document: doc_id, keep_id, group_size, kept, text_sha256."""
     index = build_index(docs, capacity).where("group_size > 1").select("key", "text_sha256", "keep_id", "group_size")
     rows = docs.select("doc_id", whole_text().alias("text")).select(
         "doc_id", F.xxhash64("text").alias("key"), F.sha2("text", 256).alias("text_sha256")

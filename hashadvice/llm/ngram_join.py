@@ -10,8 +10,9 @@ else by hash; any order gives the same result. Overlaps of the surviving pairs a
 on the whole sets.
 
 Equal sets fold to one representative before. In a column all documents are first compared with
-one leader; what ends in one component needs no further pairs. Only documents of a column that
-are still in different components are compared with each other. So groups of near copies cost in
+one leader, those not linked then with a few more; what ends in one component needs no further
+pairs. Only documents of a column that are still in different components are compared with each
+other, if their leading parts share enough for the overlap that their sizes ask for. So groups of near copies cost in
 proportion to their size, and no link between different sets is lost. A column that is frequent
 within one task is spread over several groups, each with a leader, and leaders meet.
 
@@ -33,7 +34,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import COUNTER_ROWS, counter_rows, counter_table, key_filter, maybe_in, slices, whole_text, written
+from .common import COUNTER_ROWS, counter_rows, counter_table, key_filter, maybe_in, slices, tidy, whole_text, written
 from .components import components
 
 WORDS = 5
@@ -41,6 +42,10 @@ WORDS = 5
 PART, WHOLE = 4, 5
 SKETCH_BITS = 18
 POSTINGS_PER_BLOCK, HOT_COLUMN = 1 << 20, 4096
+#: Added to the size of an entry that stands for its column's entries in another group.
+SPREAD = 1 << 30
+#: Rounds in which columns of several components get another leader, before all pairs that are left.
+LEADERS = 3
 U = np.uint64
 
 
@@ -142,11 +147,11 @@ def set_rows(rows: DataFrame, counts, n: int) -> DataFrame:
     return rows.mapInArrow(run, "doc_id long, size int, print binary, lead binary")
 
 
-ENTRY = "gram long, id long, size int, early boolean, leader long, n int"
+ENTRY = "gram long, id long, size int, early boolean, leader long, leader_size int, leader_early boolean"
 
 
 def meet(reps: DataFrame, blocks: int) -> DataFrame:
-    """ENTRY rows: documents that meet in a column, with the column's leader and how many there are."""
+    """ENTRY rows: documents that meet in a column, with the column's leader."""
 
     def deal(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         task = TaskContext.get().partitionId() + 1
@@ -161,7 +166,7 @@ def meet(reps: DataFrame, blocks: int) -> DataFrame:
             salt = np.where(many, task, 0)
             for k in begin[many[begin]]:  # one of them also meets the others
                 at = k + int(doc[k : k + np.searchsorted(gram[k:], gram[k], "right")].argmin())
-                gram, doc, size, salt = np.append(gram, gram[at]), np.append(doc, doc[at]), np.append(size, size[at]), np.append(salt, 0)
+                gram, doc, size, salt = np.append(gram, gram[at]), np.append(doc, doc[at]), np.append(size, size[at] + np.sign(size[at]) * SPREAD), np.append(salt, 0)
             block = ((gram >> U(32)) * U(blocks) >> U(32)).astype(np.int64)
             order = np.lexsort((block, salt))
             cut = np.flatnonzero(np.r_[True, (block[order][1:] != block[order][:-1]) | (salt[order][1:] != salt[order][:-1]), True])
@@ -192,29 +197,43 @@ def meet(reps: DataFrame, blocks: int) -> DataFrame:
         gram = np.concatenate([np.frombuffer(x, U) for x in group["grams"]])
         doc = np.concatenate([np.frombuffer(x, np.int64) for x in group["ids"]])
         size = np.concatenate([np.frombuffer(x, np.int32) for x in group["sizes"]])
+        spread = np.isin(gram, gram[np.abs(size) >= SPREAD]) | (group["salt"].iloc[0] > 0)
+        size = np.where(np.abs(size) >= SPREAD, size - np.sign(size) * SPREAD, size)
         order = np.lexsort((doc, np.abs(size), gram))
-        gram, doc, size = gram[order], doc[order], size[order]
+        gram, doc, size, spread = gram[order], doc[order], size[order], spread[order]
         same = gram[1:] == gram[:-1]
         near = same & (WHOLE * np.abs(size[:-1]).astype(np.int64) >= PART * np.abs(size[1:]).astype(np.int64))
-        stay = np.r_[near, False] | np.r_[False, near]
+        stay = np.r_[near, False] | np.r_[False, near] | spread
         gram, doc, size = gram[stay], doc[stay], size[stay]
         begin = np.flatnonzero(np.r_[True, gram[1:] != gram[:-1]]) if len(gram) else np.zeros(0, np.int64)
-        n = np.diff(np.r_[begin, len(gram)])
-        least = np.minimum.reduceat(doc, begin) if len(gram) else doc
-        return pd.DataFrame({"gram": gram.view(np.int64), "id": doc, "size": np.abs(size), "early": size > 0, "leader": np.repeat(least, n), "n": np.repeat(n, n).astype(np.int32)})
+        first = np.repeat(np.lexsort((doc, gram))[begin], np.diff(np.r_[begin, len(gram)]))
+        return pd.DataFrame(
+            {"gram": gram.view(np.int64), "id": doc, "size": np.abs(size), "early": size > 0, "leader": doc[first], "leader_size": np.abs(size[first]), "leader_early": size[first] > 0}
+        )
 
     dealt = reps.select("id", "size", "lead").mapInArrow(deal, "block int, salt int, grams binary, ids binary, sizes binary")
     return dealt.groupBy("block", "salt").applyInPandas(columns, ENTRY)
 
 
-def close(small: str, large: str):
-    return F.least(small, large) * WHOLE >= F.greatest(small, large) * PART
+def possible(other: str):
+    """Of an entry and another one of its column: sizes close enough, and the n-gram early in the smaller set."""
+    size, early = F.col(f"{other}size"), F.col(f"{other}early")
+    close = F.least("size", size) * WHOLE >= F.greatest("size", size) * PART
+    return close & F.when(F.col("size") < size, F.col("early")).when(F.col("size") > size, early).otherwise(F.col("early") | early)
 
 
-def linked(pairs: DataFrame, sets: DataFrame) -> DataFrame:
-    """(u, v, common) of the pairs (u, v) whose sets overlap enough."""
-    left = sets.select(F.col("id").alias("u"), F.col("grams").alias("a"))
-    right = sets.select(F.col("id").alias("v"), F.col("grams").alias("b"))
+def linked(pairs: DataFrame, rows: DataFrame, n: int) -> DataFrame:
+    """(u, v, common) of the pairs (u, v) whose sets overlap enough; the texts in question are read again."""
+
+    def whole(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        shingler = Shingler(n)
+        for b in slices(batches):
+            sets = shingler.sets(text_bytes(b.column("text")))
+            yield pa.RecordBatch.from_pydict({"id": b.column("doc_id"), "grams": pa.array([s.tobytes() for s in sets], pa.binary())})
+
+    def side(end: str, name: str) -> DataFrame:
+        sets = maybe_in(rows, "doc_id", key_filter(pairs, end)).mapInArrow(whole, "id long, grams binary")
+        return sets.select(F.col("id").alias(end), F.col("grams").alias(name))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in slices(batches, "a", 8 << 20):
@@ -223,14 +242,52 @@ def linked(pairs: DataFrame, sets: DataFrame) -> DataFrame:
                 a, b = np.frombuffer(a.as_buffer(), U), np.frombuffer(b.as_buffer(), U)
                 both = np.concatenate([a, b])
                 both.sort(kind="stable")
-                n = int((both[1:] == both[:-1]).sum())
-                if n * (PART + WHOLE) >= PART * (len(a) + len(b)):
+                got = int((both[1:] == both[:-1]).sum())
+                if got * (PART + WHOLE) >= PART * (len(a) + len(b)):
                     keep.append(i)
-                    common.append(n)
+                    common.append(got)
             out = batch.take(pa.array(keep, pa.int64()))
             yield pa.RecordBatch.from_pydict({"u": out.column("u"), "v": out.column("v"), "common": pa.array(common, pa.int64())})
 
-    return pairs.join(left, "u").join(right, "v").select("u", "v", "a", "b").mapInArrow(run, "u long, v long, common long")
+    return pairs.join(side("v", "b"), "v").join(side("u", "a"), "u").select("u", "v", "a", "b").mapInArrow(run, "u long, v long, common long")
+
+
+def apart(rest: DataFrame, labels: DataFrame) -> DataFrame:
+    """Entries of columns that hold several components, with their component and the column's largest."""
+    rest = rest.join(labels, "id", "left").withColumn("component", F.coalesce("component", "id"))
+    held = rest.groupBy("gram", "component").agg(F.count("*").alias("held"))
+    mixed = held.groupBy("gram").agg(F.max_by("component", F.struct("held", "component")).alias("main"), F.count("*").alias("kinds"), F.sum("held").alias("all"))
+    return written(rest.join(mixed.where("kinds > 1 and all > 2").select("gram", "main"), "gram"), "gram-apart")
+
+
+def next_pairs(mixed: DataFrame, odd: DataFrame, turn: int) -> DataFrame:
+    """(u, v): whoever is not in a column's largest component, with another member of that."""
+    of_main = mixed.where(F.col("component") == F.col("main"))
+    leader = of_main.groupBy("gram").agg(F.min_by(F.struct("id", "size", "early"), F.xxhash64("id", F.lit(turn))).alias("l"))
+    leader = leader.select("gram", F.col("l.id").alias("odd_id"), F.col("l.size").alias("odd_size"), F.col("l.early").alias("odd_early"))
+    met = odd.join(leader, "gram").where(possible("odd_"))
+    return met.select(F.least("id", "odd_id").alias("u"), F.greatest("id", "odd_id").alias("v")).distinct()
+
+
+def all_pairs(rest: DataFrame, mixed: DataFrame, odd: DataFrame) -> DataFrame:
+    """(u, v) of different components that meet often enough.
+
+    Beyond the shorter reach of the two leading parts at most ceil(4/5 size) - 1 n-grams can be
+    common, so the leading parts must share what is missing to the overlap that the sizes ask for."""
+    other = odd.select("gram", *(F.col(c).alias(f"odd_{c}") for c in ("id", "size", "early", "component")))
+    met = other.join(mixed, "gram").where(
+        (F.col("component") != F.col("odd_component"))
+        & ((F.col("component") == F.col("main")) | (F.col("id") > F.col("odd_id")))
+        & (F.least("size", "odd_size") * WHOLE >= F.greatest("size", "odd_size") * PART)
+    )
+    met = met.groupBy(F.least("id", "odd_id").alias("u"), F.greatest("id", "odd_id").alias("v")).agg(
+        F.count("*").alias("shared"), F.max(possible("odd_")).alias("fits"), F.max(F.col("size") + F.col("odd_size")).alias("both"), F.max(F.greatest("size", "odd_size")).alias("larger")
+    )
+    # columns of just two documents are not among the mixed ones; they count all the same
+    two = rest.groupBy("gram").agg(F.count("*").alias("n"), F.min("id").alias("u"), F.max("id").alias("v")).where("n = 2")
+    met = met.join(two.groupBy("u", "v").agg(F.count("*").alias("alone")), ["u", "v"], "left")
+    most = F.col("shared") + F.coalesce("alone", F.lit(0)) + F.ceil(F.col("larger") * PART / WHOLE) - 1
+    return met.where(F.col("fits") & (most * (PART + WHOLE) >= F.col("both") * PART)).select("u", "v")
 
 
 def classes(docs: DataFrame, n: int = WORDS) -> DataFrame:
@@ -246,48 +303,34 @@ def classes(docs: DataFrame, n: int = WORDS) -> DataFrame:
     postings = reps.agg(F.sum(F.octet_length("lead")) / 8).first()[0] or 0
     entries = written(meet(reps, int(postings) // POSTINGS_PER_BLOCK + 16), "gram-meets")
 
-    # whole sets, of documents that meet any other: their texts are read again
-    ids = entries.select("id").distinct()
-
-    def whole(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        shingler = Shingler(n)
-        for b in slices(batches):
-            sets = shingler.sets(text_bytes(b.column("text")))
-            prints = [hashlib.blake2b(s.tobytes(), digest_size=16).digest() for s in sets]
-            yield pa.RecordBatch.from_pydict({"id": b.column("doc_id"), "print": pa.array(prints, pa.binary()), "grams": pa.array([s.tobytes() for s in sets], pa.binary())})
-
-    sets = maybe_in(rows, "doc_id", key_filter(ids, "id")).mapInArrow(whole, "id long, print binary, grams binary")
-    sets = written(sets.join(reps.select("id", "print").join(ids, "id", "left_semi"), ["id", "print"]).drop("print").dropDuplicates(["id"]), "gram-whole")
-
-    sizes = reps.select(F.col("id").alias("leader"), F.col("size").alias("leader_size"))
-    stars = (
-        entries.where("id != leader").select(F.col("leader"), "id", "size").distinct()
-        .join(sizes, "leader").where(close("size", "leader_size"))
-        .select(F.col("leader").alias("u"), F.col("id").alias("v"))
-    )
-    stars = written(stars, "gram-stars")
-    links = written(linked(stars, sets), "gram-links")
+    tidy(docs.sparkSession)
+    stars = entries.where(F.col("id") != F.col("leader")).where(possible("leader_"))
+    stars = written(stars.select(F.col("leader").alias("u"), F.col("id").alias("v")).distinct(), "gram-stars")
+    links = written(linked(stars, rows, n).distinct(), "gram-links")
+    tidy(docs.sparkSession)
     labels = components(links)
 
-    # columns of several components: whoever is not in a column's largest meets all others there
-    rest = entries.drop("leader").dropDuplicates(["gram", "id"])
-    rest = rest.join(labels, "id", "left").withColumn("component", F.coalesce("component", "id"))
-    held = rest.groupBy("gram", "component").agg(F.count("*").alias("held"))
-    mixed = held.groupBy("gram").agg(F.max_by("component", F.struct("held", "component")).alias("main"), F.count("*").alias("kinds"), F.sum("held").alias("all")).where("kinds > 1 and all > 2")
-    rest = rest.select("gram", "id", "size", "early", "component").join(mixed.select("gram", "main"), "gram")
-    odd = rest.where("component != main").select("gram", *(F.col(c).alias(f"{c}_") for c in ("id", "size", "early", "component")))
-    pairs = (
-        odd.join(rest, "gram")
-        .where((F.col("component") != F.col("component_")) & ((F.col("component") == F.col("main")) | (F.col("id") > F.col("id_"))))
-        .where(close("size", "size_"))
-        .where(F.when(F.col("size") < F.col("size_"), F.col("early")).when(F.col("size") > F.col("size_"), F.col("early_")).otherwise(F.col("early") | F.col("early_")))
-        .select(F.least("id", "id_").alias("u"), F.greatest("id", "id_").alias("v"))
-        .distinct()
-        .join(stars.select(F.least("u", "v").alias("u"), F.greatest("u", "v").alias("v")), ["u", "v"], "left_anti")
-    )
-    more = written(linked(pairs, sets), "gram-more")
-    links = links.unionByName(more)
-    labels = written(components(links), "gram-classes") if not more.isEmpty() else labels
+    # columns of several components: others are compared with further leaders, then each with each
+    rest = entries.select("gram", "id", "size", "early").dropDuplicates(["gram", "id"])
+    seen = stars.select(F.least("u", "v").alias("u"), F.greatest("u", "v").alias("v"))
+    for turn in range(LEADERS + 1):
+        mixed = apart(rest, labels)
+        odd = mixed.where(F.col("component") != F.col("main"))
+        if turn < LEADERS:
+            pairs = next_pairs(mixed, odd, turn)
+        else:
+            pairs = all_pairs(rest, mixed, odd)
+        pairs = written(pairs.join(seen, ["u", "v"], "left_anti"), "gram-pairs")
+        if pairs.isEmpty():
+            if turn < LEADERS:
+                continue
+            break
+        more = written(linked(pairs, rows, n).distinct(), "gram-more")
+        seen = seen.unionByName(pairs)
+        tidy(docs.sparkSession)
+        if not more.isEmpty():
+            links = links.unionByName(more)
+            labels = components(links)
     degree = links.select(F.col("u").alias("id")).unionByName(links.select(F.col("v").alias("id"))).groupBy("id").agg(F.count("*").alias("n_links"))
     named = reps.select("print", "id", "copies").join(labels, "id", "left").join(degree, "id", "left").where("copies > 1 or component is not null")
     named = named.select("print", F.coalesce("component", "id").alias("component_id"), F.coalesce("n_links", F.lit(0).cast("long")).alias("n_links"))
