@@ -45,7 +45,7 @@ POSTINGS_PER_BLOCK, HOT_COLUMN = 1 << 20, 4096
 #: Added to the size of an entry that stands for its column's entries in another group.
 SPREAD = 1 << 30
 #: Rounds in which columns of several components get another leader, before all pairs that are left.
-LEADERS = 3
+LEADERS = 2
 U = np.uint64
 
 
