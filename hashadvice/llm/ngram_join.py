@@ -42,6 +42,8 @@ WORDS = 5
 PART, WHOLE = 4, 5
 SKETCH_BITS = 18
 POSTINGS_PER_BLOCK, HOT_COLUMN = 1 << 20, 4096
+#: Entries of rows in a block of the last comparison, and of documents that they meet there.
+PRODUCT_ENTRIES = 1 << 19
 #: Added to the size of an entry that stands for its column's entries in another group.
 SPREAD = 1 << 30
 #: Rounds in which columns of several components get another leader, before all pairs that are left.
@@ -252,42 +254,93 @@ def linked(pairs: DataFrame, rows: DataFrame, n: int) -> DataFrame:
     return pairs.join(side("v", "b"), "v").join(side("u", "a"), "u").select("u", "v", "a", "b").mapInArrow(run, "u long, v long, common long")
 
 
-def apart(rest: DataFrame, labels: DataFrame) -> DataFrame:
-    """Entries of columns that hold several components, with their component and the column's largest."""
+def apart(rest: DataFrame, labels: DataFrame, least: int) -> DataFrame:
+    """Entries of columns that hold several components and ``least`` documents or more, with their
+    component, the column's largest and its documents."""
     rest = rest.join(labels, "id", "left").withColumn("component", F.coalesce("component", "id"))
     held = rest.groupBy("gram", "component").agg(F.count("*").alias("held"))
     mixed = held.groupBy("gram").agg(F.max_by("component", F.struct("held", "component")).alias("main"), F.count("*").alias("kinds"), F.sum("held").alias("all"))
-    return written(rest.join(mixed.where("kinds > 1 and all > 2").select("gram", "main"), "gram"), "gram-apart")
+    return written(rest.join(mixed.where(f"kinds > 1 and all >= {least}").select("gram", "main", "all"), "gram"), "gram-apart")
 
 
-def next_pairs(mixed: DataFrame, odd: DataFrame, turn: int) -> DataFrame:
+def next_pairs(mixed: DataFrame, turn: int) -> DataFrame:
     """(u, v): whoever is not in a column's largest component, with another member of that."""
     of_main = mixed.where(F.col("component") == F.col("main"))
     leader = of_main.groupBy("gram").agg(F.min_by(F.struct("id", "size", "early"), F.xxhash64("id", F.lit(turn))).alias("l"))
     leader = leader.select("gram", F.col("l.id").alias("odd_id"), F.col("l.size").alias("odd_size"), F.col("l.early").alias("odd_early"))
-    met = odd.join(leader, "gram").where(possible("odd_"))
+    met = mixed.where(F.col("component") != F.col("main")).join(leader, "gram").where(possible("odd_"))
     return met.select(F.least("id", "odd_id").alias("u"), F.greatest("id", "odd_id").alias("v")).distinct()
 
 
-def all_pairs(rest: DataFrame, mixed: DataFrame, odd: DataFrame) -> DataFrame:
-    """(u, v) of different components that meet often enough.
-
-    Beyond the shorter reach of the two leading parts at most ceil(4/5 size) - 1 n-grams can be
-    common, so the leading parts must share what is missing to the overlap that the sizes ask for."""
-    other = odd.select("gram", *(F.col(c).alias(f"odd_{c}") for c in ("id", "size", "early", "component")))
-    met = other.join(mixed, "gram").where(
-        (F.col("component") != F.col("odd_component"))
-        & ((F.col("component") == F.col("main")) | (F.col("id") > F.col("odd_id")))
-        & (F.least("size", "odd_size") * WHOLE >= F.greatest("size", "odd_size") * PART)
-    )
-    met = met.groupBy(F.least("id", "odd_id").alias("u"), F.greatest("id", "odd_id").alias("v")).agg(
-        F.count("*").alias("shared"), F.max(possible("odd_")).alias("fits"), F.max(F.col("size") + F.col("odd_size")).alias("both"), F.max(F.greatest("size", "odd_size")).alias("larger")
-    )
-    # columns of just two documents are not among the mixed ones; they count all the same
-    two = rest.groupBy("gram").agg(F.count("*").alias("n"), F.min("id").alias("u"), F.max("id").alias("v")).where("n = 2")
-    met = met.join(two.groupBy("u", "v").agg(F.count("*").alias("alone")), ["u", "v"], "left")
-    most = F.col("shared") + F.coalesce("alone", F.lit(0)) + F.ceil(F.col("larger") * PART / WHOLE) - 1
-    return met.where(F.col("fits") & (most * (PART + WHOLE) >= F.col("both") * PART)).select("u", "v")
+def all_pairs(mixed: DataFrame) -> DataFrame:
+    """(u, v) of different components that meet often enough, by a blocked product of leading parts.
+
+    A row of the product is a document outside the largest component of some column of over two
+    documents. Rows that share such columns go to one block; what outgrows a block is cut by rows
+    (a row has all its columns in its block) and by members (a pair has all its columns in one
+    part), so that a task holds a bounded share and each pair's whole count. Counts never leave
+    the block. Beyond the shorter reach of the two leading parts at most ceil(4/5 size) - 1
+    n-grams can be common, so leading parts must share what is missing to the overlap that the
+    sizes ask for; other pairs are discarded there."""
+    rows = mixed.where("all > 2 and component != main").select("id").distinct()
+    held = mixed.join(rows, "id").select("gram", "main", "id", "size", "early", "component")
+    home = held.groupBy("id", "main").count().groupBy("id").agg(F.max_by("main", F.struct("count", "main")).alias("home"), F.sum("count").alias("held"))
+    home = written(home, "gram-homes")
+    entries = home.agg(F.sum("held")).first()[0] or 0
+    cuts = home.groupBy("home").agg(F.ceil(F.sum("held") / PRODUCT_ENTRIES).alias("cuts"))
+    block = F.pmod(F.xxhash64("home", F.pmod(F.xxhash64("id"), "cuts")), F.lit(entries // PRODUCT_ENTRIES + 16))
+    home = home.join(cuts, "home").select("id", block.alias("block"))
+
+    def listed(name: str, *cols: str) -> list:
+        return [F.col(f"{name}.{c}").alias(f"{name}_{c}") for c in cols]
+
+    mine = held.join(home, "id").groupBy("block", "gram").agg(F.collect_list(F.struct("id", "size", "early", "component")).alias("row"))
+    mine = written(mine, "gram-rows")
+    load = mine.select("block", "gram").join(mixed.groupBy("gram").count(), "gram").groupBy("block").agg(F.sum("count").alias("load"))
+    parts = (load.agg(F.max("load")).first()[0] or 0) // PRODUCT_ENTRIES + 1
+    member = mixed.join(rows.withColumn("also", F.lit(True)), "id", "left").withColumn("part", F.pmod(F.xxhash64("id"), F.lit(parts)))
+    member = member.groupBy("gram", "part").agg(F.collect_list(F.struct("id", "size", "early", "component", F.coalesce("also", F.lit(False)).alias("also"))).alias("other"))
+    met = mine.join(member, "gram").select("block", "part", *listed("row", "id", "size", "early", "component"), *listed("other", "id", "size", "early", "component", "also"))
+
+    def product(group: pd.DataFrame) -> pd.DataFrame:
+        column = np.repeat(np.arange(len(group)), group["row_id"].map(len))
+        reach = group["other_id"].map(len).to_numpy()
+        begin = np.cumsum(reach) - reach
+        doc, size, early, part_of = (np.concatenate(group[f"row_{c}"].to_list()) for c in ("id", "size", "early", "component"))
+        order = np.argsort(doc, kind="stable")
+        doc, size, early, part_of, column = doc[order], size[order].astype(np.int64), early[order], part_of[order], column[order]
+        o_doc, o_size, o_early, o_part_of, also = (np.concatenate(group[f"other_{c}"].to_list()) for c in ("id", "size", "early", "component", "also"))
+        o_size = o_size.astype(np.int64)
+        ends, out = np.flatnonzero(np.r_[doc[1:] != doc[:-1], True]) + 1, []
+        total = np.cumsum(reach[column])
+        at = 0
+        while at < len(doc):  # whole rows, as many as fit
+            k = max(np.searchsorted(ends, at, "right"), np.searchsorted(total[ends - 1], (total[at - 1] if at else 0) + POSTINGS_PER_BLOCK, "right") - 1)
+            end = int(ends[k])
+            many = reach[column[at:end]]
+            left = np.repeat(np.arange(at, end), many)
+            right = np.repeat(begin[column[at:end]] - np.cumsum(many) + many, many) + np.arange(len(left))
+            at = end
+            a, b = size[left], o_size[right]
+            keep = (part_of[left] != o_part_of[right]) & (WHOLE * np.minimum(a, b) >= PART * np.maximum(a, b)) & (~also[right] | (o_doc[right] < doc[left]))
+            left, right = left[keep], right[keep]
+            if not len(left):
+                continue
+            order = np.lexsort((o_doc[right], doc[left]))
+            left, right = left[order], right[order]
+            first = np.flatnonzero(np.r_[True, (doc[left][1:] != doc[left][:-1]) | (o_doc[right][1:] != o_doc[right][:-1])])
+            shared = np.diff(np.r_[first, len(left)])
+            a, b = size[left], o_size[right]
+            fits = np.where(a < b, early[left], np.where(a > b, o_early[right], early[left] | o_early[right]))
+            fits = np.logical_or.reduceat(fits, first)
+            a, b = a[first], b[first]
+            most = shared + (np.maximum(a, b) * PART + WHOLE - 1) // WHOLE - 1
+            keep = fits & (most * (PART + WHOLE) >= (a + b) * PART)
+            out.append(np.stack([doc[left[first[keep]]], o_doc[right[first[keep]]]]))
+        pairs = np.concatenate(out, axis=1) if out else np.zeros((2, 0), np.int64)
+        return pd.DataFrame({"u": pairs.min(axis=0), "v": pairs.max(axis=0)})
+
+    return met.groupBy("block", "part").applyInPandas(product, "u long, v long")
 
 
 def classes(docs: DataFrame, n: int = WORDS) -> DataFrame:
@@ -314,12 +367,9 @@ def classes(docs: DataFrame, n: int = WORDS) -> DataFrame:
     rest = entries.select("gram", "id", "size", "early").dropDuplicates(["gram", "id"])
     seen = stars.select(F.least("u", "v").alias("u"), F.greatest("u", "v").alias("v"))
     for turn in range(LEADERS + 1):
-        mixed = apart(rest, labels)
-        odd = mixed.where(F.col("component") != F.col("main"))
-        if turn < LEADERS:
-            pairs = next_pairs(mixed, odd, turn)
-        else:
-            pairs = all_pairs(rest, mixed, odd)
+        # the two documents of a column have met, but their other columns count in the last comparison
+        mixed = apart(rest, labels, 3 if turn < LEADERS else 2)
+        pairs = next_pairs(mixed, turn) if turn < LEADERS else all_pairs(mixed)
         pairs = written(pairs.join(seen, ["u", "v"], "left_anti"), "gram-pairs")
         if pairs.isEmpty():
             if turn < LEADERS:

@@ -91,8 +91,8 @@ def classes_by_force(rows):
     return {i: (len(s), find(i)) for i, s in sets}
 
 
-@pytest.mark.parametrize("hot", [4096, 3])
-def test_ngram_join(spark, hot, monkeypatch):
+@pytest.mark.parametrize("hot,entries,leaders", [(4096, 1 << 19, 2), (3, 1 << 19, 2), (4096, 40, 0)])
+def test_ngram_join(spark, hot, entries, leaders, monkeypatch):
     r = random.Random(5)
     words = [f"w{i}" for i in range(400)]
     common = " ".join(r.choice(words) for _ in range(60))
@@ -112,6 +112,8 @@ def test_ngram_join(spark, hot, monkeypatch):
             copy[r.randrange(len(copy))] = r.choice(words)
         texts.append(" ".join(copy))
     monkeypatch.setattr(ngram_join, "HOT_COLUMN", hot)
+    monkeypatch.setattr(ngram_join, "PRODUCT_ENTRIES", entries)
+    monkeypatch.setattr(ngram_join, "LEADERS", leaders)
     rows = list(enumerate(texts))
     got = {x["doc_id"]: (x["n_shingles"], x["component_id"]) for x in ngram_join.classes(frame(spark, texts)).collect()}
     assert got == classes_by_force(rows)
