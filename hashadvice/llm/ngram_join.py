@@ -34,7 +34,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import COUNTER_ROWS, counter_rows, counter_table, key_filter, maybe_in, slices, tidy, whole_text, written
+from .common import COUNTER_ROWS, counter_rows, counter_table, discard, key_filter, maybe_in, slices, tidy, whole_text, written
 from .components import components
 
 WORDS = 5
@@ -355,6 +355,12 @@ def classes(docs: DataFrame, n: int = WORDS) -> DataFrame:
     )
     postings = reps.agg(F.sum(F.octet_length("lead")) / 8).first()[0] or 0
     entries = written(meet(reps, int(postings) // POSTINGS_PER_BLOCK + 16), "gram-meets")
+    # leading n-grams have done their part; they are most of these tables
+    leads = found, reps
+    found = written(found.drop("lead"), "gram-names")
+    reps = written(reps.select("print", "id", "copies"), "gram-classes")
+    for old in leads:
+        discard(old)
 
     tidy(docs.sparkSession)
     stars = entries.where(F.col("id") != F.col("leader")).where(possible("leader_"))
@@ -371,6 +377,7 @@ def classes(docs: DataFrame, n: int = WORDS) -> DataFrame:
         mixed = apart(rest, labels, 3 if turn < LEADERS else 2)
         pairs = next_pairs(mixed, turn) if turn < LEADERS else all_pairs(mixed)
         pairs = written(pairs.join(seen, ["u", "v"], "left_anti"), "gram-pairs")
+        discard(mixed)
         if pairs.isEmpty():
             if turn < LEADERS:
                 continue
