@@ -27,11 +27,20 @@ def ship(spark: SparkSession) -> None:
         env["PYTHONPATH"] = os.pathsep.join([*paths, REPO])
 
 
-def shared_dir(spark: SparkSession, name: str) -> str:
-    """A new folder name below spark.checkpoint.dir; a temporary one only where that is unset."""
+def lasting_dir(spark: SparkSession, name: str) -> str:
+    """A folder below spark.checkpoint.dir that later runs find again; a temporary one on a local
+    master where that is unset."""
     base = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir")
-    base = base or f"file://{tempfile.gettempdir()}/hashadvice-shared"
-    return f"{base.rstrip('/')}/hashadvice/{name}-{uuid.uuid4().hex[:12]}"
+    if not base:
+        if not spark.sparkContext.master.startswith("local"):
+            raise ValueError("spark.checkpoint.dir must name a folder that driver and executors share")
+        base = f"file://{tempfile.gettempdir()}/hashadvice-shared"
+    return f"{base.rstrip('/')}/hashadvice/{name}"
+
+
+def shared_dir(spark: SparkSession, name: str) -> str:
+    """A new folder below spark.checkpoint.dir."""
+    return lasting_dir(spark, f"{name}-{uuid.uuid4().hex[:12]}")
 
 
 def written(df: DataFrame, name: str, by: tuple[str, ...] = ()) -> DataFrame:
@@ -79,33 +88,96 @@ def whole_text(text: str = "text") -> Column:
     return F.coalesce(F.col(text), F.lit(""))
 
 
-#: Bits of a key filter: at most 2^24 / 32768 + 1 rows of 4 KiB, about 2 MB, whatever the data.
-FILTER_BITS = 24
-
-
-def _slot(key: Column) -> Column:
-    return F.pmod(F.xxhash64(key), F.lit(1 << FILTER_BITS))
-
-
-def key_filter(keys: DataFrame, key: str) -> DataFrame:
-    """A bitmap of hashed keys; its size is bounded by FILTER_BITS, not by the data."""
-    slot = _slot(F.col(key))
-    return keys.groupBy(F.bitmap_bucket_number(slot).alias("_word")).agg(
-        F.bitmap_construct_agg(F.bitmap_bit_position(slot)).alias("_bits")
-    )
-
-
-def maybe_in(df: DataFrame, key: str, bits: DataFrame) -> DataFrame:
-    """Rows of ``df`` whose key may be in the filter: none is missed, some may be too many.
-
-    The filter is broadcast, so rows without a counterpart never reach a shuffle."""
-    slot = _slot(F.col(key))
-    at = df.withColumn("_word", F.bitmap_bucket_number(slot)).withColumn("_at", F.bitmap_bit_position(slot))
-    byte = F.conv(F.hex(F.substring(F.col("_bits"), (F.col("_at") / 8).cast("int") + 1, F.lit(1))), 16, 10).cast("int")
-    hit = at.join(F.broadcast(bits), "_word").where(
-        F.expr("true") & ((F.call_function("shiftright", byte, F.pmod("_at", F.lit(8)).cast("int"))).bitwiseAND(1) == 1)
-    )
-    return hit.select(*df.columns)
+#: Bits of a key filter: eight for each key, within these bounds. The most is 16 MB, whatever the data;
+#: beyond 2^24 keys more rows pass than must, which costs a shuffle of them and changes no result.
+LEAST_BITS, MOST_BITS = 15, 27
+
+
+class KeyFilter:
+    """A broadcast bitmap of hashed keys: what it rejects is surely not among them."""
+
+    def __init__(self, keys: DataFrame, *cols: str):
+        self.cols = cols
+        self.bits = min(MOST_BITS, max(LEAST_BITS, (8 * keys.count()).bit_length()))
+        slot = self._slot()
+        self.table = written(
+            keys.groupBy(F.bitmap_bucket_number(slot).alias("_word")).agg(F.bitmap_construct_agg(F.bitmap_bit_position(slot)).alias("_bits")), "key-filter"
+        )
+
+    def _slot(self) -> Column:
+        return F.pmod(F.xxhash64(*self.cols), F.lit(1 << self.bits))
+
+    def _hit(self, df: DataFrame) -> DataFrame:
+        slot = self._slot()
+        at = df.withColumn("_word", F.bitmap_bucket_number(slot)).withColumn("_at", F.bitmap_bit_position(slot))
+        byte = F.conv(F.hex(F.substring(F.col("_bits"), (F.col("_at") / 8).cast("int") + 1, F.lit(1))), 16, 10).cast("int")
+        bit = F.call_function("shiftright", byte, F.pmod("_at", F.lit(8)).cast("int")).bitwiseAND(1)
+        return at.join(F.broadcast(self.table), "_word", "left").withColumn("_hit", F.coalesce(bit == 1, F.lit(False)))
+
+    def may(self, df: DataFrame) -> DataFrame:
+        """Rows whose key may be among the keys: none is missed, some may be too many."""
+        return self._hit(df).where("_hit").select(*df.columns)
+
+    def never(self, df: DataFrame) -> DataFrame:
+        """The other rows: they never reach a shuffle."""
+        return self._hit(df).where("not _hit").select(*df.columns)
+
+
+def key_filter(keys: DataFrame, key: str) -> KeyFilter:
+    return KeyFilter(keys, key)
+
+
+def maybe_in(df: DataFrame, key: str, keys: KeyFilter) -> DataFrame:
+    """Rows of ``df`` whose key may be in the filter."""
+    return keys.may(df)
+
+
+#: Rows of a key from which its entry is laid out SALTS times.
+LARGE, SALTS = 4096, 32
+
+
+def spread_join(rows: DataFrame, entries: DataFrame, on: list[str], large: DataFrame, by: str) -> DataFrame:
+    """Left join on ``on`` in which entries of the keys in ``large`` (its one column is among ``on``)
+    are laid out SALTS times and their rows dealt over them by the hash of column ``by``."""
+    if large.isEmpty():
+        return rows.join(entries, on, "left")
+    f = KeyFilter(large.distinct(), *large.columns)
+    zero = F.lit(0)
+    rows = f.may(rows).withColumn("_salt", F.pmod(F.xxhash64(by), F.lit(SALTS)).cast("int")).unionByName(f.never(rows).withColumn("_salt", zero))
+    entries = f.may(entries).withColumn("_salt", F.explode(F.sequence(zero, F.lit(SALTS - 1)))).unionByName(f.never(entries).withColumn("_salt", zero))
+    return rows.join(entries, [*on, "_salt"], "left").drop("_salt")
+
+
+def text_sha(text: str = "text") -> Column:
+    return F.sha2(whole_text(text), 256)
+
+
+def without_rows(docs: DataFrame, lost: DataFrame, again: DataFrame) -> DataFrame:
+    """The documents less the rows of ``lost``; of rows repeated in ``again`` one stays.
+
+    Both name rows by (doc_id, text_sha256), null doc_ids included. Of rows that differ in other
+    columns only, the one whose columns have the smallest hash stays. Rows that neither table can
+    name stay where they are."""
+    cols = docs.columns
+    name = lambda df: df.select(F.col("doc_id").alias("_id"), F.col("text_sha256").alias("_sha")).distinct()
+    rows = docs.select(F.struct(*cols).alias("_row"), F.col("doc_id").alias("_id"), text_sha().alias("_sha"))
+    same = lambda a, b: a["_id"].eqNullSafe(b["_id"]) & (a["_sha"] == b["_sha"])
+    lost, again = name(lost), name(again)
+    if not lost.isEmpty():
+        f = KeyFilter(lost, "_id", "_sha")
+        near = f.may(rows)
+        rows = f.never(rows).unionByName(near.join(lost, same(near, lost), "left_anti"))
+    if not again.isEmpty():
+        f = KeyFilter(again, "_id", "_sha")
+        one = f.may(rows).groupBy("_id", "_sha", F.sha2(F.to_json("_row"), 256).alias("_h")).agg(F.first("_row").alias("_row"), F.count("*").alias("_n"))
+        first = one.groupBy("_id", "_sha").agg(F.min("_h").alias("_h")).withColumnsRenamed({"_id": "_i", "_sha": "_s"})
+        named = again.withColumnsRenamed({"_id": "_i2", "_sha": "_s2"}).withColumn("_again", F.lit(True))
+        one = one.join(first, one["_id"].eqNullSafe(first["_i"]) & (one["_sha"] == first["_s"]) & (one["_h"] == first["_h"]), "left").withColumn("_first", F.col("_s").isNotNull())
+        one = one.select(one["_id"], one["_sha"], "_row", "_n", "_first").join(named, F.col("_id").eqNullSafe(F.col("_i2")) & (F.col("_sha") == F.col("_s2")), "left")
+        times = F.when(F.col("_again"), F.col("_first").cast("int")).otherwise(F.col("_n").cast("int"))
+        one = one.where(times > 0).select(F.explode(F.array_repeat("_row", times)).alias("_row"))
+        rows = f.never(rows).select("_row").unionByName(one)
+    return rows.select(*(F.col("_row")[c].alias(c) for c in cols))
 
 
 #: Counters in one row of a table that tasks fill together.

@@ -7,7 +7,7 @@ that share of the larger, and if the two share an n-gram among the first few of
 common order; only those few enter the blocks. The order puts frequent n-grams last (by counts of
 hashed n-grams over all documents, a table of bounded size, so that boilerplate stays out) and is
 else by hash; any order gives the same result. Overlaps of the surviving pairs are then counted
-on the whole sets.
+on the whole sets, made anew from their texts. Words are named by 64 bits of a cryptographic hash.
 
 Equal sets fold to one representative before. In a column all documents are first compared with
 one leader, those not linked then with a few more; what ends in one component needs no further
@@ -18,8 +18,10 @@ within one task is spread over several groups, each with a leader, and leaders m
 
 Words are runs of other characters than ASCII white space, with A-Z lower-cased. A text of fewer
 than ``n`` words has its whole sequence as its one n-gram; one without words, or null, has none
-and is linked with nothing. Rows repeated with the same doc_id are listed each; of different texts
-under one doc_id any may stand for it. Other columns are not read; an empty table gives no rows.
+and is linked with nothing. Rows repeated with the same doc_id are listed each; different texts
+under one doc_id are documents of their own. A row with a null doc_id is listed with the class of
+equal sets under other doc_ids, else with null, and makes no links. Other columns are not read; an
+empty table gives no rows.
 """
 
 from __future__ import annotations
@@ -34,13 +36,16 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import COUNTER_ROWS, counter_rows, counter_table, discard, key_filter, maybe_in, slices, tidy, whole_text, written
+from .common import COUNTER_ROWS, KeyFilter, counter_rows, counter_table, discard, slices, text_sha, whole_text, without_rows, written
 from .components import components
 
 WORDS = 5
 #: The threshold is PART / WHOLE.
 PART, WHOLE = 4, 5
-SKETCH_BITS = 18
+#: Counters of the common order: one for each document within these powers of two.
+LEAST_SKETCH, MOST_SKETCH = 12, 22
+#: Words whose hashes a worker remembers at most.
+WORDS_HELD = 200_000
 POSTINGS_PER_BLOCK, HOT_COLUMN = 1 << 20, 4096
 #: Entries of rows in a block of the last comparison, and of documents that they meet there.
 PRODUCT_ENTRIES = 1 << 19
@@ -58,51 +63,46 @@ def mix(h: np.ndarray) -> np.ndarray:
     return h ^ (h >> U(33))
 
 
+class Codes(dict):
+    """word -> 64 bits of a cryptographic hash, remembered for the words met last."""
+
+    def __missing__(self, word: bytes) -> int:
+        if len(self) >= WORDS_HELD:
+            self.clear()
+        code = int.from_bytes(hashlib.blake2b(word, digest_size=8).digest(), "little")
+        if len(word) <= 64:
+            self[word] = code
+        return code
+
+
 class Shingler:
     """n-gram sets of many texts at once, as sorted arrays of 64-bit hashes."""
 
-    BASE, INVERSE = 0x9E3779B97F4A7C15, pow(0x9E3779B97F4A7C15, -1, 1 << 64)
-
     def __init__(self, n: int = WORDS):
         self.n = n
-        values = np.arange(256, dtype=U)
-        values[65:91] += U(32)
-        self.value = mix(values + U(1))
-        self.space = np.zeros(256, bool)
-        self.space[[9, 10, 11, 12, 13, 32]] = True
-        self.factor = mix(np.arange(1, n + 1, dtype=U) * U(self.BASE)) | U(1)
-        self.up = self.down = np.ones(1, U)
-
-    def powers(self, size: int) -> None:
-        if len(self.up) < size:
-            size = max(size, 1 << 21)
-            with np.errstate(over="ignore"):
-                self.up = np.multiply.accumulate(np.r_[U(1), np.full(size - 1, self.BASE, U)])
-                self.down = np.multiply.accumulate(np.r_[U(1), np.full(size - 1, self.INVERSE, U)])
+        self.codes = Codes()
+        self.factor = mix(np.arange(1, n + 1, dtype=U) * U(0x9E3779B97F4A7C15)) | U(1)
 
     def sets(self, texts: list[bytes]) -> list[np.ndarray]:
-        data = np.frombuffer(b"\n".join(texts) + b"\n", np.uint8)
-        self.powers(len(data))
-        space = self.space[data]
-        edge = np.flatnonzero(np.diff(np.r_[True, space]))
-        starts, ends = edge[::2], edge[1::2]
-        total = np.cumsum(np.r_[U(0), self.value[data] * self.up[: len(data)]])
-        words = mix((total[ends] - total[starts]) * self.down[starts] + (ends - starts).astype(U))
-        sizes = np.array([len(t) + 1 for t in texts])
-        first = np.searchsorted(starts, np.cumsum(sizes) - sizes)
-        count = np.diff(np.r_[first, len(words)])
-        grams = np.zeros(max(0, len(words) - self.n + 1), U)
+        words, counts = [], []
+        for t in texts:
+            w = t.lower().split()
+            words += w
+            counts.append(len(w))
+        codes = np.fromiter(map(self.codes.__getitem__, words), U, len(words))
+        grams = np.zeros(max(0, len(codes) - self.n + 1), U)
         for k in range(self.n):
-            grams += words[k : k + len(grams)] * self.factor[k]
+            grams += codes[k : k + len(grams)] * self.factor[k]
         grams = mix(grams)
-        out = []
-        for f, c in zip(first.tolist(), count.tolist(), strict=True):
+        out, f = [], 0
+        for c in counts:
             if c >= self.n:
                 out.append(np.unique(grams[f : f + c - self.n + 1]))
             elif c:
-                out.append(mix((words[f : f + c] * self.factor[:c]).sum(keepdims=True) + U(c)))
+                out.append(mix((codes[f : f + c] * self.factor[:c]).sum(keepdims=True) + U(c)))
             else:
                 out.append(np.zeros(0, U))
+            f += c
         return out
 
 
@@ -111,22 +111,34 @@ def text_bytes(column: pa.Array) -> list[bytes]:
 
 
 def frequencies(rows: DataFrame, n: int) -> np.ndarray:
-    """How many n-grams of all documents fall to each of 2^SKETCH_BITS places."""
+    """How many n-grams of all documents fall to each place, in 256 steps of a logarithm."""
+    size = 1 << min(MOST_SKETCH, max(LEAST_SKETCH, rows.count().bit_length()))
+
     def partial(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        shingler, counts = Shingler(n), np.zeros(1 << SKETCH_BITS, np.int64)
+        shingler, counts, held = Shingler(n), np.zeros(size, np.int64), []
+
+        def add() -> None:
+            nonlocal counts
+            counts += np.bincount((np.concatenate(held) & U(size - 1)).astype(np.int64), minlength=size)
+            held.clear()
+
         for b in slices(batches):
-            grams = np.concatenate(shingler.sets(text_bytes(b.column("text"))))
-            counts += np.bincount((grams & U((1 << SKETCH_BITS) - 1)).astype(np.int64), minlength=len(counts))
+            held += shingler.sets(text_bytes(b.column("text")))
+            if sum(map(len, held)) > size:
+                add()
+        if held:
+            add()
         yield from counter_rows(counts)
 
-    return counter_table(rows.select("text").mapInArrow(partial, COUNTER_ROWS), 1 << SKETCH_BITS)
+    counts = counter_table(rows.select("text").mapInArrow(partial, COUNTER_ROWS), size)
+    return np.minimum(255, 8 * np.log2(counts + 1.0)).astype(np.uint8)
 
 
 def leading(grams: np.ndarray, counts: np.ndarray) -> np.ndarray:
     """The first n-grams in the common order, as many as can decide: rare ones first, then by hash."""
     n = len(grams)
     keep = n - (PART * n + WHOLE - 1) // WHOLE + 1
-    order = np.lexsort((grams, counts[(grams & U((1 << SKETCH_BITS) - 1)).astype(np.int64)]))
+    order = np.lexsort((grams, counts[(grams & U(len(counts) - 1)).astype(np.int64)]))
     return grams[order[:keep]]
 
 
@@ -162,13 +174,15 @@ def meet(reps: DataFrame, blocks: int) -> DataFrame:
         def flush() -> Iterator[pa.RecordBatch]:
             gram, doc, size = (np.concatenate(x) for x in zip(*held, strict=True))
             order = np.argsort(gram, kind="stable")
-            gram, doc, size = gram[order], doc[order], size[order]
-            begin = np.flatnonzero(np.r_[True, gram[1:] != gram[:-1]])
-            many = np.repeat(np.diff(np.r_[begin, len(gram)]) > HOT_COLUMN, np.diff(np.r_[begin, len(gram)]))
-            salt = np.where(many, task, 0)
-            for k in begin[many[begin]]:  # one of them also meets the others
-                at = k + int(doc[k : k + np.searchsorted(gram[k:], gram[k], "right")].argmin())
+            begin = np.flatnonzero(np.r_[True, gram[order][1:] != gram[order][:-1]])
+            many = np.diff(np.r_[begin, len(gram)])
+            salt = np.zeros(len(gram), np.int64)
+            for k, n in zip(begin[many > HOT_COLUMN], many[many > HOT_COLUMN], strict=True):
+                mine = order[k : k + n]
+                salt[mine] = task
+                at = mine[doc[mine].argmin()]  # one of them also meets the others
                 gram, doc, size, salt = np.append(gram, gram[at]), np.append(doc, doc[at]), np.append(size, size[at] + np.sign(size[at]) * SPREAD), np.append(salt, 0)
+            # entries of a document stay together, so that its id and size compress
             block = ((gram >> U(32)) * U(blocks) >> U(32)).astype(np.int64)
             order = np.lexsort((block, salt))
             cut = np.flatnonzero(np.r_[True, (block[order][1:] != block[order][:-1]) | (salt[order][1:] != salt[order][:-1]), True])
@@ -225,46 +239,45 @@ def possible(other: str):
 
 
 def linked(pairs: DataFrame, rows: DataFrame, n: int) -> DataFrame:
-    """(u, v, common) of the pairs (u, v) whose sets overlap enough; the texts in question are read again."""
-
-    def whole(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        shingler = Shingler(n)
-        for b in slices(batches):
-            sets = shingler.sets(text_bytes(b.column("text")))
-            yield pa.RecordBatch.from_pydict({"id": b.column("doc_id"), "grams": pa.array([s.tobytes() for s in sets], pa.binary())})
+    """The pairs (u, v) whose sets overlap enough; their texts are read and cut into n-grams again."""
 
     def side(end: str, name: str) -> DataFrame:
-        sets = maybe_in(rows, "doc_id", key_filter(pairs, end)).mapInArrow(whole, "id long, grams binary")
-        return sets.select(F.col("id").alias(end), F.col("grams").alias(name))
+        return KeyFilter(pairs.select(F.col(end).alias("doc_id")).distinct(), "doc_id").may(rows).select(F.col("doc_id").alias(end), F.col("text").alias(name))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in slices(batches, "a", 8 << 20):
-            keep, common = [], []
-            for i, (a, b) in enumerate(zip(batch.column("a"), batch.column("b"), strict=True)):
-                a, b = np.frombuffer(a.as_buffer(), U), np.frombuffer(b.as_buffer(), U)
-                both = np.concatenate([a, b])
-                both.sort(kind="stable")
-                got = int((both[1:] == both[:-1]).sum())
-                if got * (PART + WHOLE) >= PART * (len(a) + len(b)):
-                    keep.append(i)
-                    common.append(got)
-            out = batch.take(pa.array(keep, pa.int64()))
-            yield pa.RecordBatch.from_pydict({"u": out.column("u"), "v": out.column("v"), "common": pa.array(common, pa.int64())})
-
-    return pairs.join(side("v", "b"), "v").join(side("u", "a"), "u").select("u", "v", "a", "b").mapInArrow(run, "u long, v long, common long")
-
-
-def apart(rest: DataFrame, labels: DataFrame, least: int) -> DataFrame:
-    """Entries of columns that hold several components and ``least`` documents or more, with their
-    component, the column's largest and its documents."""
-    rest = rest.join(labels, "id", "left").withColumn("component", F.coalesce("component", "id"))
+        shingler, last = Shingler(n), (None, None, None)
+        for whole in batches:
+            for batch in slices([whole], "b"):
+                keep = []
+                others = shingler.sets(text_bytes(batch.column("b")))
+                for i, (u, b) in enumerate(zip(batch.column("u").to_pylist(), others, strict=True)):
+                    text = batch.column("a")[i].as_buffer()
+                    if last[0] != u or not last[1].equals(text):
+                        last = (u, text, shingler.sets([text.to_pybytes()])[0])
+                    both = np.concatenate([last[2], b])
+                    both.sort(kind="stable")
+                    common = int((both[1:] == both[:-1]).sum())
+                    if common * (PART + WHOLE) >= PART * len(both):
+                        keep.append(i)
+                out = batch.take(pa.array(keep, pa.int64()))
+                yield pa.RecordBatch.from_pydict({"u": out.column("u"), "v": out.column("v")})
+
+    return pairs.join(side("v", "b"), "v").join(side("u", "a"), "u").select("u", "v", "a", "b").mapInArrow(run, "u long, v long")
+
+
+def apart(rest: DataFrame, labels: DataFrame) -> DataFrame:
+    """Entries of columns that hold several components, with their component, the column's largest
+    and its documents. Components only grow, so the next call needs no other entries than these."""
+    rest = rest.select("gram", "id", "size", "early").join(labels, "id", "left").withColumn("component", F.coalesce("component", "id"))
     held = rest.groupBy("gram", "component").agg(F.count("*").alias("held"))
     mixed = held.groupBy("gram").agg(F.max_by("component", F.struct("held", "component")).alias("main"), F.count("*").alias("kinds"), F.sum("held").alias("all"))
-    return written(rest.join(mixed.where(f"kinds > 1 and all >= {least}").select("gram", "main", "all"), "gram"), "gram-apart")
+    return written(rest.join(mixed.where("kinds > 1").select("gram", "main", "all"), "gram"), "gram-apart")
 
 
 def next_pairs(mixed: DataFrame, turn: int) -> DataFrame:
     """(u, v): whoever is not in a column's largest component, with another member of that."""
+    # the two documents of a smaller column have met; their other columns count in the last comparison
+    mixed = mixed.where("all > 2")
     of_main = mixed.where(F.col("component") == F.col("main"))
     leader = of_main.groupBy("gram").agg(F.min_by(F.struct("id", "size", "early"), F.xxhash64("id", F.lit(turn))).alias("l"))
     leader = leader.select("gram", F.col("l.id").alias("odd_id"), F.col("l.size").alias("odd_size"), F.col("l.early").alias("odd_early"))
@@ -343,62 +356,104 @@ def all_pairs(mixed: DataFrame) -> DataFrame:
     return met.groupBy("block", "part").applyInPandas(product, "u long, v long")
 
 
-def classes(docs: DataFrame, n: int = WORDS) -> DataFrame:
-    """One row per document: doc_id, n_shingles, component_id, n_links (of its set with different sets,
-    as far as they had to be compared to settle the component)."""
+def representatives(found: DataFrame) -> tuple[DataFrame, DataFrame]:
+    """(print, id, copies) of each set, and the rows of ``found`` that stand for their set.
+
+    Only rows that may have to go meet the list of those that do; leading n-grams do not move."""
+    named = found.where("size > 0").select("print", "doc_id")
+    sets = written(named.groupBy("print").agg(F.min("doc_id").alias("id"), F.count("*").alias("copies")), "gram-classes")
+    extra = named.join(sets.where("copies > 1"), "print").where("doc_id != id").select("print", "doc_id").distinct()
+    extra = written(extra, "gram-copies")
+    rows = found.where("size > 0 and doc_id is not null")
+    f = KeyFilter(extra, "print", "doc_id")
+    rows = f.never(rows).unionByName(f.may(rows).join(extra, ["print", "doc_id"], "left_anti").select(*rows.columns))
+    return sets, rows.select(F.col("doc_id").alias("id"), "size", "lead")
+
+
+def members(docs: DataFrame, n: int = WORDS) -> DataFrame:
+    """One row per document: doc_id, n_shingles, component_id, ``class`` (equal within a component only)
+    and, for documents that share a doc_id with other texts, text_sha256."""
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), whole_text().alias("text"))
-    counts = docs.sparkSession.sparkContext.broadcast(frequencies(rows, n))
+    trace = F.struct(F.xxhash64("text"), F.crc32("text"), F.octet_length("text"))
+    shared = rows.where("doc_id is not null").groupBy("doc_id").agg(F.min(trace).alias("a"), F.max(trace).alias("b")).where("a != b")
+    shared = written(shared.select("doc_id"), "gram-shared")
+    if shared.isEmpty():
+        return _classes(rows, n).withColumns({"class": F.col("component_id"), "text_sha256": F.lit(None).cast("string")})
+    # such documents get numbers of their own below all others
+    least = rows.agg(F.min("doc_id")).first()[0]
+    f = KeyFilter(shared, "doc_id")
+    some = f.may(rows).withColumn("text_sha256", text_sha())
+    names = some.select("doc_id", "text_sha256").distinct().join(shared, "doc_id", "left_semi")
+    names = written(names.withColumn("node", F.lit(least - 1) - F.monotonically_increasing_id()), "gram-numbers")
+    some = some.join(names, ["doc_id", "text_sha256"], "left").select(F.coalesce("node", "doc_id").alias("doc_id"), "text")
+    found = written(_classes(f.never(rows).unionByName(some), n), "gram-found").withColumnRenamed("doc_id", "node")
+    found = found.join(names, "node", "left").withColumn("doc_id", F.coalesce("doc_id", "node"))
+    smallest = found.groupBy("component_id").agg(F.min("doc_id").alias("smallest"))
+    return found.join(smallest, "component_id", "left").select("doc_id", "n_shingles", F.col("smallest").alias("component_id"), F.col("component_id").alias("class"), "text_sha256")
+
+
+def classes(docs: DataFrame, n: int = WORDS) -> DataFrame:
+    """One row per document: doc_id, n_shingles, component_id."""
+    return members(docs, n).select("doc_id", "n_shingles", "component_id")
+
+
+def _classes(rows: DataFrame, n: int) -> DataFrame:
+    counts = rows.sparkSession.sparkContext.broadcast(frequencies(rows, n))
     found = written(set_rows(rows, counts, n), "gram-sets")
-    named = found.where("size > 0")
-    reps = written(
-        named.groupBy("print").agg(F.min("doc_id").alias("id"), F.first("size").alias("size"), F.first("lead").alias("lead"), F.count("*").alias("copies")), "gram-reps"
-    )
-    postings = reps.agg(F.sum(F.octet_length("lead")) / 8).first()[0] or 0
+    sets, reps = representatives(found)
+    postings = found.agg(F.sum(F.octet_length("lead")) / 8).first()[0] or 0
     entries = written(meet(reps, int(postings) // POSTINGS_PER_BLOCK + 16), "gram-meets")
-    # leading n-grams have done their part; they are most of these tables
-    leads = found, reps
-    found = written(found.drop("lead"), "gram-names")
-    reps = written(reps.select("print", "id", "copies"), "gram-classes")
-    for old in leads:
-        discard(old)
-
-    tidy(docs.sparkSession)
+    # leading n-grams have done their part; they are most of this table
+    names = written(found.drop("lead"), "gram-names")
+    discard(found)
+
     stars = entries.where(F.col("id") != F.col("leader")).where(possible("leader_"))
     stars = written(stars.select(F.col("leader").alias("u"), F.col("id").alias("v")).distinct(), "gram-stars")
     links = written(linked(stars, rows, n).distinct(), "gram-links")
-    tidy(docs.sparkSession)
     labels = components(links)
 
     # columns of several components: others are compared with further leaders, then each with each
-    rest = entries.select("gram", "id", "size", "early").dropDuplicates(["gram", "id"])
+    rest = entries.dropDuplicates(["gram", "id"])
     seen = stars.select(F.least("u", "v").alias("u"), F.greatest("u", "v").alias("v"))
     for turn in range(LEADERS + 1):
-        # the two documents of a column have met, but their other columns count in the last comparison
-        mixed = apart(rest, labels, 3 if turn < LEADERS else 2)
+        mixed = apart(rest, labels)
+        if turn:
+            discard(rest)
+        rest = mixed
         pairs = next_pairs(mixed, turn) if turn < LEADERS else all_pairs(mixed)
         pairs = written(pairs.join(seen, ["u", "v"], "left_anti"), "gram-pairs")
-        discard(mixed)
         if pairs.isEmpty():
-            if turn < LEADERS:
-                continue
-            break
+            continue
         more = written(linked(pairs, rows, n).distinct(), "gram-more")
         seen = seen.unionByName(pairs)
-        tidy(docs.sparkSession)
         if not more.isEmpty():
             links = links.unionByName(more)
             labels = components(links)
-    degree = links.select(F.col("u").alias("id")).unionByName(links.select(F.col("v").alias("id"))).groupBy("id").agg(F.count("*").alias("n_links"))
-    named = reps.select("print", "id", "copies").join(labels, "id", "left").join(degree, "id", "left").where("copies > 1 or component is not null")
-    named = named.select("print", F.coalesce("component", "id").alias("component_id"), F.coalesce("n_links", F.lit(0).cast("long")).alias("n_links"))
+    discard(rest)
+    named = sets.join(labels, "id", "left").where("copies > 1 or component is not null")
+    named = named.select("print", F.coalesce("component", "id").alias("component_id"))
     return (
-        found.select("doc_id", F.col("size").cast("long").alias("n_shingles"), "print")
+        names.select("doc_id", F.col("size").cast("long").alias("n_shingles"), "print")
         .join(named, "print", "left")
-        .select("doc_id", "n_shingles", F.coalesce("component_id", "doc_id").alias("component_id"), F.coalesce("n_links", F.lit(0).cast("long")).alias("n_links"))
+        .select("doc_id", "n_shingles", F.coalesce("component_id", "doc_id").alias("component_id"))
     )
 
 
 def drop_near_copies(docs: DataFrame, n: int = WORDS) -> DataFrame:
-    """The documents that stay: the smallest doc_id of each class of near copies."""
-    lost = classes(docs, n).where("component_id != doc_id").select("doc_id").distinct()
-    return docs.join(lost, "doc_id", "left_anti").select(*docs.columns)
+    """The documents that stay: of each class of near copies one row, that of the smallest doc_id.
+
+    Of rows of a class that share that doc_id, the one with the smallest SHA-256 of its text stays, of
+    rows repeated with that text too one. Documents without words have no class: they all stay."""
+    found = members(docs, n).where("n_shingles > 0")
+    big = found.groupBy("class").agg(F.count("*").alias("rows")).where("rows > 1")
+    member = found.join(big.select("class"), "class").select(F.col("doc_id").alias("_id"), F.col("text_sha256").alias("_of"), "component_id", "class").distinct()
+    member = written(member, "gram-members")
+    named = docs.select(F.col("doc_id").cast("long").alias("_id"), "doc_id", "text")
+    rows = KeyFilter(member, "_id").may(named).where(whole_text().rlike(r"[^ \t-\r]"))
+    rows = rows.select("_id", "doc_id", text_sha().alias("text_sha256")).join(member, "_id").where("_of is null or _of = text_sha256")
+    rows = written(rows.drop("_of"), "gram-rows")
+    kept = rows.where("_id = component_id").groupBy("class").agg(F.min("text_sha256").alias("kept"))
+    rows = rows.join(kept, "class").withColumn("stays", (F.col("_id") == F.col("component_id")) & (F.col("text_sha256") == F.col("kept")))
+    rows = written(rows, "gram-fates")
+    again = rows.where("stays").groupBy("doc_id", "text_sha256").count().where("count > 1")
+    return without_rows(docs, rows.where("not stays"), again)
