@@ -2,13 +2,14 @@
 
 The text is read left to right in phrases, each the longest that occurs in the labelled text of a
 language; the language that needs the fewest, each weighed by the bits that name a place in its
-labelled text, wins. Letters are lower-cased and mapped to a small alphabet learned from the
-labelled text, runs of anything else are one space; automata become one dense table, through
-which all texts of a batch step together, in blocks of BLOCK symbols that each start anew.
+labelled text, wins. Letters are lower-cased; the DIRECT most frequent ones of the labelled text
+are symbols, any other is spelled by the digits of its code point, so that no two letters of any
+script are alike; runs of anything else are one space. Automata become dense tables, through which
+all texts of a batch step together, in blocks of BLOCK symbols that each start anew.
 
-The labelled text is the only sample: at most TRAIN_CHARS characters for a language and
-ALL_CHARS in all, taken in the order of a hash of doc_id from rows that are not held out, for
-at most MAX_LANGS languages (the most frequent). Every document is judged over its whole text.
+The labelled text is the only sample: at most TRAIN_CHARS symbols for a language and ALL_CHARS in
+all, in equal parts, taken in the order of a hash of doc_id from rows that are not held out. Every
+label is a language, however many there are. Every document is judged over its whole text.
 
 A text that is null or has no letter is ``und`` with score 0, as is everything if there is
 nothing to learn from. Equal phrase counts go to the smaller name. The score is the share by
@@ -20,18 +21,24 @@ from __future__ import annotations
 
 import math
 from collections import Counter
-from collections.abc import Iterator
+from collections.abc import Iterable, Iterator
+from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import slices
+from .common import slices, without_rows, written
+from .common import text_sha as sha_of
 
-TRAIN_CHARS, ALL_CHARS, MAX_LANGS = 40_000, 200_000, 64
-SYMBOLS, BLOCK, GROUP_BYTES = 48, 512, 4 << 20
-OTHER, PAD = SYMBOLS - 2, SYMBOLS - 1
+TRAIN_CHARS, ALL_CHARS = 40_000, 200_000
+#: Symbols: space, the direct letters, the digits of others, and a filler.
+DIRECT, DIGITS = 30, 5
+DIGIT, PAD = 1 + DIRECT, 17 + DIRECT
+SYMBOLS, BLOCK, GROUP_BYTES = PAD + 1, 512, 4 << 20
+#: Languages that step together; more take turns.
+TOGETHER = 32
 
 
 def suffix_automaton(symbols: list[int]) -> list[dict[int, int]]:
@@ -64,23 +71,36 @@ def suffix_automaton(symbols: list[int]) -> list[dict[int, int]]:
     return step
 
 
+@lru_cache(1)
+def letters() -> np.ndarray:
+    """Of each code point the lower-case letter it stands for, 0 if it is none."""
+    out = np.zeros(0x110000, np.uint32)
+    for cp in range(0x110000):
+        c = chr(cp)
+        if c.isalpha():
+            out[cp] = ord(c.lower()[0])
+    return out
+
+
 class Model:
-    """Automata of all languages in one table: row + symbol gives 2 * next row + phrase ended."""
+    """Automata of all languages in tables: row + symbol gives 2 * next row + phrase ended."""
 
-    def __init__(self, labelled: dict[str, str]):
+    def __init__(self, labelled: dict[str, str], most: int = TRAIN_CHARS):
         self.langs = sorted(labelled)
-        letters = Counter(c for t in labelled.values() for c in t.lower() if c.isalpha())
-        top = [c for c, _ in sorted(letters.items(), key=lambda x: (-x[1], x[0]))[: OTHER - 1]]
-        code = {c: i + 1 for i, c in enumerate(top)}
-        self.of = np.zeros(0x110000, np.uint8)
-        for cp in range(0x110000):
-            c = chr(cp)
-            if c.isalpha():
-                self.of[cp] = code.get(c.lower()[:1], OTHER)
-        rows, starts, bits = [], [], []
-        at = 0
-        for lang in self.langs:
-            symbols = self.symbols(labelled[lang])[0]
+        seen = Counter(c for t in labelled.values() for c in t.lower() if c.isalpha())
+        top = [c for c, _ in sorted(seen.items(), key=lambda x: (-x[1], x[0]))[:DIRECT]]
+        code = np.zeros(0x110000, np.uint8)
+        code[[ord(c) for c in top]] = np.arange(1, len(top) + 1)
+        self.of = np.where(letters() > 0, np.where(code[letters()] > 0, code[letters()], DIGIT), 0).astype(np.uint8)
+        most = max(1, min(most, ALL_CHARS // max(1, len(self.langs))))
+        self.groups, self.bits = [], []
+        for at in range(0, len(self.langs), TOGETHER):
+            self.groups.append(self._table([self.symbols(labelled[x])[:most] for x in self.langs[at : at + TOGETHER]]))
+        self.bits = np.array(self.bits)
+
+    def _table(self, parts: list[np.ndarray]) -> tuple[np.ndarray, np.ndarray]:
+        rows, starts, at = [], [], 0
+        for symbols in parts:
             step = suffix_automaton(symbols.tolist())
             table = np.full((len(step), SYMBOLS), -1, np.int64)
             for s, d in enumerate(step):
@@ -91,21 +111,31 @@ class Model:
             table[:, PAD] = 2 * (np.arange(len(step)) + at) * SYMBOLS
             rows.append(table.astype(np.int32))
             starts.append(at * SYMBOLS)
-            bits.append(math.log2(len(symbols) + 2))
+            self.bits.append(math.log2(len(symbols) + 2))
             at += len(step)
-        self.table = np.concatenate(rows).ravel()
-        self.starts, self.bits = np.array(starts, np.int32), np.array(bits)
+        return np.concatenate(rows).ravel(), np.array(starts, np.int32)
 
-    def symbols(self, text: str) -> tuple[np.ndarray, np.ndarray]:
-        """Symbols of a text, runs of non-letters as one, and which characters stayed."""
-        s = self.of[np.frombuffer(text.encode("utf-32-le", "surrogatepass"), np.uint32)]
+    def symbols(self, text: str) -> np.ndarray:
+        """Symbols of a text, runs of non-letters as one."""
+        points = np.frombuffer(text.encode("utf-32-le", "surrogatepass"), np.uint32)
+        s = self.of[points]
         keep = np.ones(len(s), bool)
         keep[1:] = (s[1:] > 0) | (s[:-1] > 0)
-        return s[keep], keep
+        s, points = s[keep], points[keep]
+        spelled = s == DIGIT
+        if not spelled.any():
+            return s
+        times = np.where(spelled, DIGITS, 1)
+        ends = np.cumsum(times)
+        out = np.repeat(s, times)
+        low = letters()[points[spelled]]
+        for k in range(DIGITS):
+            out[(ends - DIGITS)[spelled] + k] = DIGIT + (low >> np.uint32(4 * (DIGITS - 1 - k)) & np.uint32(15))
+        return out
 
     def phrases(self, texts: list[str]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
         """(phrases by language and text, symbols of each text, has it a letter)."""
-        parts = [self.symbols(t)[0] for t in texts]
+        parts = [self.symbols(t) for t in texts]
         sizes = np.array([len(p) for p in parts])
         lanes = -(-sizes // BLOCK)
         ends = np.cumsum(lanes)
@@ -114,16 +144,17 @@ class Model:
         for p, e, n in zip(parts, ends.tolist(), lanes.tolist(), strict=True):
             flat[(e - n) * BLOCK : (e - n) * BLOCK + len(p)] = p
         steps = np.ascontiguousarray(grid.T)
-        state = np.repeat(self.starts[:, None], len(grid), axis=1)
-        count = np.zeros(state.shape, np.int32)
-        for c in steps:
-            t = self.table[state + c]
-            count += t & 1
-            state = t >> 1
-        total = np.zeros((len(self.langs), len(texts)), np.int64)
         owner = np.repeat(np.arange(len(texts)), lanes)
-        for k in range(len(self.langs)):
-            total[k] = np.bincount(owner, count[k], len(texts))
+        total = []
+        for table, starts in self.groups:
+            state = np.repeat(starts[:, None], len(grid), axis=1)
+            count = np.zeros(state.shape, np.int32)
+            for c in steps:
+                t = table[state + c]
+                count += t & 1
+                state = t >> 1
+            total += [np.bincount(owner, c, len(texts)) for c in count]
+        total = np.array(total, np.int64).reshape(len(self.langs), len(texts))
         return total + lanes, sizes, np.array([bool((p > 0).any()) for p in parts], bool)
 
     def predict(self, texts: list[str]) -> tuple[list[str], list[float]]:
@@ -154,17 +185,17 @@ def held_out():
 
 def learn(docs: DataFrame, train_chars: int = TRAIN_CHARS) -> dict[str, str]:
     """Labelled text by language: the bounded sample described above."""
-    rows = docs.where(F.col("lang").isNotNull() & ~held_out())
-    counts = rows.groupBy("lang").count().orderBy(F.desc("count"), "lang").limit(MAX_LANGS).collect()
-    if not counts:
+    rows = docs.where(F.col("lang").isNotNull() & ~held_out()).select("doc_id", "lang", "text")
+    counts = rows.groupBy("lang").agg(F.count("*").alias("n"))
+    langs = counts.count()
+    if not langs:
         return {}
-    each = min(train_chars, ALL_CHARS // len(counts))
+    each = max(1, min(train_chars, ALL_CHARS // langs))
     want = max(64, each // 100)  # rows drawn for a language in expectation
-    draw = F.lit(False)
     place = F.pmod(F.xxhash64("doc_id"), F.lit(1 << 30))
-    for r in counts:
-        draw = draw | ((F.col("lang") == r["lang"]) & (place < int(min(1.0, want / r["count"]) * (1 << 30)) + 1))
-    drawn = rows.where(draw & (F.char_length("text") > 0)).select("lang", F.substring("text", 1, each).alias("text"), place.alias("place"), "doc_id")
+    drawn = rows.where(F.char_length("text") > 0).withColumn("place", place).join(counts, "lang")
+    drawn = drawn.where(F.col("place") < F.least(F.lit(1.0), F.lit(float(want)) / F.col("n")) * (1 << 30) + 1)
+    drawn = drawn.select("lang", F.substring("text", 1, each).alias("text"), "place", "doc_id")
     texts: dict[str, list[str]] = {}
     for r in drawn.orderBy("lang", "place", "doc_id", "text").toLocalIterator():
         if sum(map(len, texts.setdefault(r["lang"], []))) < each:
@@ -172,8 +203,8 @@ def learn(docs: DataFrame, train_chars: int = TRAIN_CHARS) -> dict[str, str]:
     return {lang: " ".join(t)[:each] for lang, t in texts.items()}
 
 
-def identify(docs: DataFrame, labelled: dict[str, str] | None = None) -> DataFrame:
-    """One row per document: doc_id, held_out, lang_pred, score."""
+def identify(docs: DataFrame, labelled: dict[str, str] | None = None, text_sha: bool = False) -> DataFrame:
+    """One row per document: doc_id, held_out, lang_pred, score and, if asked for, text_sha256."""
     known = docs.sparkSession.sparkContext.broadcast(learn(docs) if labelled is None else labelled)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -181,13 +212,23 @@ def identify(docs: DataFrame, labelled: dict[str, str] | None = None) -> DataFra
         for b in slices(batches, size=GROUP_BYTES):
             texts = [t or "" for t in b.column("text").to_pylist()]
             langs, scores = m.predict(texts) if m else (["und"] * len(texts), [0.0] * len(texts))
-            yield pa.RecordBatch.from_arrays([b.column("doc_id"), b.column("held_out"), pa.array(langs, pa.string()), pa.array(scores, pa.float64())], ["doc_id", "held_out", "lang_pred", "score"])
+            arrays = {c: b.column(c) for c in b.schema.names if c != "text"}
+            yield pa.RecordBatch.from_pydict(arrays | {"lang_pred": pa.array(langs, pa.string()), "score": pa.array(scores, pa.float64())})
 
     id_type = docs.schema["doc_id"].dataType.simpleString()
-    return docs.select("doc_id", held_out().alias("held_out"), "text").mapInArrow(run, f"doc_id {id_type}, held_out boolean, lang_pred string, score double")
-
-
-def keep_known(docs: DataFrame) -> DataFrame:
-    """The documents in a known language: those of ``und`` go."""
-    lost = identify(docs).where("lang_pred = 'und'").select("doc_id").distinct()
-    return docs.join(lost, "doc_id", "left_anti").select(*docs.columns)
+    more = [sha_of().alias("text_sha256")] if text_sha else []
+    schema = f"doc_id {id_type}, held_out boolean{', text_sha256 string' if text_sha else ''}, lang_pred string, score double"
+    return docs.select("doc_id", held_out().alias("held_out"), *more, "text").mapInArrow(run, schema)
+
+
+def keep_known(docs: DataFrame, wanted: Iterable[str] | None = None) -> DataFrame:
+    """The documents predicted to be in a wanted language (None: in any learned one).
+
+    Those of ``und`` go, and those of other languages. Rows are judged by doc_id and text, each
+    repeated row as often as it occurs; other columns stay as they are."""
+    found = identify(docs.select("doc_id", "lang", "text"), text_sha=True)
+    bad = F.col("lang_pred") == "und"
+    if wanted is not None:
+        bad = bad | ~F.col("lang_pred").isin(*wanted)
+    lost = written(found.where(bad).select("doc_id", "text_sha256").distinct(), "lang-lost")
+    return without_rows(docs, lost, lost.where("false"))

@@ -26,7 +26,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import tidy, written
+from .common import LARGE, spread_join, tidy, written
 
 K, REVERSE, EACH, ROUNDS, BEAM, HOPS = 32, 24, 8, 4, 160, 4
 TABLES, BLOCK = 16, 512
@@ -53,8 +53,11 @@ def stack(column: pa.Array, kind: np.dtype) -> np.ndarray:
 
 
 def short(v: np.ndarray) -> bytes:
-    """A vector for the search: its largest component, and half-precision shares of that."""
-    scale = np.abs(v).max()
+    """A vector for the search: its largest component, and half-precision shares of that.
+
+    Vectors come with the table's largest component between 1 and 2, so that nothing overflows in
+    single precision; what vanishes there is smaller than it by 38 digits."""
+    scale = np.abs(v).max() or 1.0
     return np.array([scale], F64).tobytes() + (v / scale).astype(F16).tobytes()
 
 
@@ -67,11 +70,13 @@ def unshort(column: pa.Array) -> np.ndarray:
 
 def as_binary(df: DataFrame) -> DataFrame:
     """id, v (bytes of doubles), vec (short form) of id, v."""
+    largest = df.agg(F.max(F.array_max(F.transform("v", F.abs)))).first()[0] or 1.0
+    down = 1 - math.frexp(largest)[1]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             m = [np.array(x.values, F64) for x in b.column("v")]
-            yield pa.RecordBatch.from_pydict({"id": b.column("id"), "v": pa.array([x.tobytes() for x in m], pa.binary()), "vec": pa.array(map(short, m), pa.binary())})
+            yield pa.RecordBatch.from_pydict({"id": b.column("id"), "v": pa.array([x.tobytes() for x in m], pa.binary()), "vec": pa.array([short(np.ldexp(x, down)) for x in m], pa.binary())})
 
     return df.mapInArrow(run, "id long, v binary, vec binary")
 
@@ -104,11 +109,13 @@ def first_edges(nodes: DataFrame, k: int, tables: int = TABLES, planes: int | No
         def near(part: pa.Table) -> pa.RecordBatch:
             ids, m = part.column("id").to_numpy(), unshort(part.column("vec").combine_chunks())
             s = m @ m.T
-            np.fill_diagonal(s, -np.inf)
+            s[ids[:, None] == ids] = -np.inf  # a block may hold the end of one table and the start of the next
             n = min(k, len(ids) - 1)
-            at = np.argpartition(-s, n - 1, axis=1)[:, :n] if n else np.zeros((len(ids), 0), np.int64)
+            at = np.argpartition(-s, n - 1, axis=1)[:, :n].ravel() if n else np.zeros(0, np.int64)
             rows = np.repeat(np.arange(len(ids)), n)
-            return pa.RecordBatch.from_pydict({"a": pa.array(ids[rows]), "b": pa.array(ids[at.ravel()]), "sim": pa.array(s[rows, at.ravel()], pa.float32())})
+            good = np.isfinite(s[rows, at])
+            rows, at = rows[good], at[good]
+            return pa.RecordBatch.from_pydict({"a": pa.array(ids[rows]), "b": pa.array(ids[at]), "sim": pa.array(s[rows, at], pa.float32())})
 
         for b in batches:
             held.append(b)
@@ -208,10 +215,16 @@ def search(queries: DataFrame, nodes: DataFrame, edges: DataFrame, beam: int = B
 def ranked(found: DataFrame, members: DataFrame, queries: DataFrame, k: int) -> DataFrame:
     """query_id, rank, vec_id, score: nodes unfolded to rows, the query's own row left out.
 
-    members: node, vec_id; queries: q (node), query_id."""
+    members: node, vec_id; queries: q (node), query_id. The first k + 1 nodes of a query's node hold
+    its first k + 1 rows, and these are all that its queries meet."""
+    nearest_ = Window.partitionBy("q").orderBy(F.desc("sim"), "c")
+    found = found.withColumn("_n", F.row_number().over(nearest_)).where(F.col("_n") <= k + 1).drop("_n")
     few = Window.partitionBy("node").orderBy("vec_id")
     few = members.withColumn("_n", F.row_number().over(few)).where(F.col("_n") <= k + 1).select(F.col("node").alias("c"), "vec_id")
-    rows = found.join(few, "c").join(queries, "q").where("vec_id != query_id")
+    first = Window.partitionBy("q").orderBy(F.desc("sim"), "vec_id")
+    rows = found.join(few, "c").withColumn("_n", F.row_number().over(first)).where(F.col("_n") <= k + 1).select("q", "vec_id", "sim")
+    large = queries.groupBy("q").count().where(F.col("count") >= LARGE).select("q")
+    rows = spread_join(queries, rows, ["q"], large, "query_id").where("vec_id != query_id")
     order = Window.partitionBy("query_id").orderBy(F.desc("sim"), "vec_id")
     return rows.withColumn("rank", F.row_number().over(order)).where(F.col("rank") <= k).select("query_id", "rank", "vec_id", F.col("sim").alias("score"))
 
@@ -235,23 +248,41 @@ def nearest(rows: DataFrame, k: int = 20, every: int = 20) -> DataFrame:
     return ranked(search(asked, nodes, edges, max(BEAM, 2 * k)), members, queries, k)
 
 
-def exact(rows: DataFrame, k: int = 20, every: int = 20) -> DataFrame:
-    """As ``nearest``, by comparing the queries with all nodes, in blocks of queries."""
+def exact(rows: DataFrame, k: int = 20, every: int = 20, block: int = 4096) -> DataFrame:
+    """As ``nearest``, by comparing the queries with all nodes: a block of queries at a time is
+    broadcast, and every task keeps the nearest of its nodes."""
     nodes, members, queries, asked = prepare(rows, every)
-    blocks = asked.select("id", "v").withColumn("block", F.pmod(F.xxhash64("id"), F.lit(64)))
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
-            for ids, vs, c, v in zip(*(b.column(x) for x in ("ids", "vs", "id", "v")), strict=True):
-                q = np.stack([np.frombuffer(x.as_buffer(), F64) for x in vs])
-                s = np.einsum("ij,j->i", q, np.frombuffer(v.as_buffer(), F64))
-                yield pa.RecordBatch.from_pydict({"q": ids.values, "c": pa.array([c.as_py()] * len(s), pa.int64()), "sim": pa.array(s)})
-
-    packed = blocks.groupBy("block").agg(F.collect_list("id").alias("ids"), F.collect_list("v").alias("vs"))
-    every_block = nodes.select("id", "v").withColumn("block", F.explode(F.sequence(F.lit(0), F.lit(63)).cast("array<bigint>")))
-    sims = every_block.join(packed, "block").select("ids", "vs", "id", "v").mapInArrow(run, "q long, c long, sim double")
-    best = top(sims.select(F.col("q").alias("a"), F.col("c").alias("b"), "sim"), 2 * k)
-    return ranked(best.select(F.col("a").alias("q"), F.col("b").alias("c"), "sim"), members, queries, k)
+    spark, best = rows.sparkSession, None
+
+    def compare(batch: list) -> DataFrame:
+        held = spark.sparkContext.broadcast((np.array([r["id"] for r in batch]), np.stack([np.frombuffer(bytes(r["v"]), F64) for r in batch])))
+
+        def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            ids, q = held.value
+            sims, who = np.zeros((len(ids), 0)), np.zeros((len(ids), 0), np.int64)
+            for b in batches:
+                for at in range(0, b.num_rows, 1024):
+                    part = b.slice(at, 1024)
+                    c = part.column("id").to_numpy()
+                    sims = np.concatenate([sims, q @ stack(part.column("v"), F64).T], axis=1)
+                    who = np.concatenate([who, np.broadcast_to(c, (len(ids), len(c)))], axis=1)
+                    order = np.lexsort((who, -sims), axis=1)[:, : 2 * k]
+                    sims, who = np.take_along_axis(sims, order, 1), np.take_along_axis(who, order, 1)
+            if who.size:
+                yield pa.RecordBatch.from_pydict({"a": pa.array(np.repeat(ids, who.shape[1])), "b": pa.array(who.ravel()), "sim": pa.array(sims.ravel())})
+
+        return written(top(nodes.select("id", "v").mapInArrow(run, "a long, b long, sim double"), 2 * k), "nn-exact")
+
+    batch: list = []
+    for r in asked.select("id", "v").toLocalIterator():
+        batch.append(r)
+        if len(batch) == block:
+            best, batch = compare(batch) if best is None else best.unionByName(compare(batch)), []
+    if batch or best is None:
+        last = compare(batch) if batch else spark.createDataFrame([], "a long, b long, sim double")
+        best = last if best is None else best.unionByName(last)
+    pairs = best.select(F.col("a").alias("q"), F.col("b").alias("c"))
+    return ranked(scored(pairs, asked, nodes, "v"), members, queries, k)
 
 
 def recall(found: DataFrame, truth: DataFrame) -> DataFrame:

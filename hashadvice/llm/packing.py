@@ -1,17 +1,22 @@
 """Packing documents into sequences by deficit round-robin over source queues.
 
-A queue is a source; its documents follow each other as read, each with its end id. In every
-round (a window of ``window`` tokens) a queue adds its share of the window to its deficit and
-sends whole tokens for it; what is left of the deficit goes to the next round, whichever task
-that is in. As the deficit after r rounds is the fraction of r shares, what a queue has sent
-before any round is a closed form in exact integers: tasks place their documents without waiting
-for each other, given only how many tokens of their queue come before them. Rounds make one
-stream, which is cut into sequences of ``length``; the last, short one is cut at powers of two,
-which need no padding, so no place of any sequence is empty.
-
-Without targets the shares are the queues' token totals, so that all end together; with targets a
-queue that ends early leaves its room to the others. Beyond QUEUES sources the smallest share one
-queue, hence the bookkeeping stays bounded.
+A queue is a source; its documents follow each other as read, each with its end id, cut into
+units of at most ``length`` tokens. In every round (a window of ``window`` tokens) a queue adds
+its share of the window to its deficit and sends units from its head for as long as the deficit
+covers them; what is left is carried to the next round, whichever task that is in. So a unit that
+ends at token E of its queue leaves in the first round whose credits, shares of a window each,
+reach E: a closed form in exact integers, which tasks work out for themselves given the tokens of
+their queue before theirs. Only sums by round and queue are put in order to find where a round
+begins. A queue is never ahead of its target, and behind it by less than a unit.
+
+Rounds make one stream, which is cut into sequences of ``length``; the last, short one is cut at
+powers of two, which need no padding, so no place of any sequence is empty.
+
+Targets are whole weights of sources; a source without one has the weight ``other``. Without
+targets a source's weight is its tokens to the power ``temper`` (1: as they are, 0: all alike, so
+that 0.5 gives rare sources more). A queue that has ended leaves its room to the others. There is
+no bound on the number of sources; one whose share of a window is less than a token waits for as
+many rounds as its next unit asks for.
 
 Null texts count as empty and have the end id alone; a null source is a queue of its own. Rows
 repeated are packed each. An empty table gives no rows; other columns are not read.
@@ -21,99 +26,109 @@ from __future__ import annotations
 
 from collections import defaultdict
 from collections.abc import Iterator
-from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
 from pyspark import TaskContext
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from .common import slices, whole_text, written
 from .fast_bpe import encoder
 
-LENGTH, WINDOW, END_ID, QUEUES = 4096, 65_536, 2, 256
+LENGTH, WINDOW, END_ID = 4096, 65_536, 2
 IDS = np.dtype("<u4")
-ENCODED = "part int, queue int, before long, n long, ids binary"
-
-
-class Rounds:
-    """Where the tokens of each queue go: totals and weights are exact integers, by queue."""
-
-    def __init__(self, totals: list[int], weights: list[int], window: int, length: int):
-        self.totals, self.weights, self.window, self.length = totals, weights, window, length
-        self.sum, self.all = max(1, sum(weights)), sum(totals)
-        whole, tail = divmod(self.all, length)
-        self.tail = [(whole * length, length)]
-        at = whole * length
-        for bit in reversed(range(length.bit_length())):
-            if tail >> bit & 1:
-                self.tail.append((at, 1 << bit))
-                at += 1 << bit
-        self.round = lru_cache(64)(self._round)
-
-    def sent(self, queue: int, rounds: int) -> int:
-        return min(self.totals[queue], rounds * self.window * self.weights[queue] // self.sum)
-
-    def round_of(self, queue: int, token: int) -> int:
-        return -(-(token + 1) * self.sum // (self.window * self.weights[queue])) - 1
-
-    def _round(self, r: int) -> tuple[list[int], list[int], list[int]]:
-        """Of round r, by queue: tokens sent before, sent after, place of its first token."""
-        before = [self.sent(q, r) for q in range(len(self.totals))]
-        after = [self.sent(q, r + 1) for q in range(len(self.totals))]
-        at, places = sum(before), []
-        for b, a in zip(before, after, strict=True):
-            places.append(at)
-            at += a - b
-        return before, after, places
-
-    def sequence(self, place: int) -> tuple[int, int, int]:
-        """(sequence, its first place, its length) of a place in the stream."""
-        if place < self.tail[0][0]:
-            s = place // self.length
-            return s, s * self.length, self.length
-        for k, (at, n) in enumerate(self.tail[1:]):
-            if place < at + n:
-                return self.tail[0][0] // self.length + k, at, n
-        raise ValueError(place)
-
-    def pieces(self, queue: int, first: int, n: int) -> Iterator[tuple[int, int, int, int]]:
-        """(start, length, sequence, offset) of the pieces of a document's n tokens."""
-        done = 0
-        while done < n:
-            r = self.round_of(queue, first + done)
-            before, after, places = self.round(r)
-            place = places[queue] + first + done - before[queue]
-            seq, at, size = self.sequence(place)
-            take = min(n - done, after[queue] - first - done, at + size - place)
-            yield done, take, seq, place - at
-            done += take
-
-
-def encode(docs: DataFrame, tokenizer: str, end_id: int) -> tuple[DataFrame, int]:
+ENCODED = "part int, queue string, before long, n long, ids binary"
+#: Rows of a table of sums that is broadcast at most; beyond them a shuffled join takes its place.
+BROADCAST_ROWS = 500_000
+#: The sum that tempered weights are scaled to; rounds of a group whose sums are added at once.
+SCALE, GROUP = 1 << 30, 4096
+
+
+def encode(docs: DataFrame, tokenizer: str, end_id: int) -> DataFrame:
     """Written rows (doc_id and ENCODED): ids, and the tokens of the row's queue before it in its task."""
-    rows = docs.select("doc_id", "source", whole_text().alias("text"))
-    named = rows.groupBy("source").count().orderBy(F.desc("count"), "source").limit(QUEUES).collect()
-    names = {r["source"]: min(i, QUEUES - 1) for i, r in enumerate(named)}
+    queue = F.coalesce(F.concat(F.lit("="), F.col("source").cast("string")), F.lit("")).alias("queue")
+    rows = docs.select("doc_id", queue, whole_text().alias("text"))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         enc, part, sent = encoder(tokenizer), TaskContext.get().partitionId(), defaultdict(int)
         end = np.array([end_id], IDS).tobytes()
         for b in slices(batches):
-            queues, before, sizes, ids = [], [], [], []
-            for source, found in zip(b.column("source").to_pylist(), enc.encode_all(b.column("text").to_pylist()), strict=True):
-                q = names.get(source, QUEUES - 1)
-                queues.append(q)
-                before.append(sent[q])
+            before, sizes, ids = [], [], []
+            for queue, found in zip(b.column("queue").to_pylist(), enc.encode_all(b.column("text").to_pylist()), strict=True):
+                before.append(sent[queue])
                 ids.append(found + end)
                 sizes.append(len(ids[-1]) // 4)
-                sent[q] += sizes[-1]
-            arrays = [b.column("doc_id"), pa.array([part] * len(ids), pa.int32()), pa.array(queues, pa.int32()), pa.array(before, pa.int64()), pa.array(sizes, pa.int64()), pa.array(ids, pa.binary())]
+                sent[queue] += sizes[-1]
+            arrays = [b.column("doc_id"), pa.array([part] * len(ids), pa.int32()), b.column("queue"), pa.array(before, pa.int64()), pa.array(sizes, pa.int64()), pa.array(ids, pa.binary())]
             yield pa.RecordBatch.from_arrays(arrays, ["doc_id", "part", "queue", "before", "n", "ids"])
 
     id_type = rows.schema["doc_id"].dataType.simpleString()
-    return written(rows.mapInArrow(run, f"doc_id {id_type}, {ENCODED}"), "packing-ids"), len({*names.values()})
+    return written(rows.mapInArrow(run, f"doc_id {id_type}, {ENCODED}"), "packing-ids")
+
+
+def weigh(totals: DataFrame, targets: dict[str | None, int] | None, other: int, temper: float) -> DataFrame:
+    """queue, weight (whole, at least 1) of queue, n."""
+    if targets is not None:
+        weight = F.lit(max(1, other))
+        for source, w in targets.items():
+            weight = F.when(F.col("queue") == ("" if source is None else f"={source}"), max(1, int(w))).otherwise(weight)
+        return totals.select("queue", weight.cast("long").alias("weight"))
+    share = F.pow(F.col("n").cast("double"), F.lit(float(temper)))
+    all_ = totals.agg(F.sum(share)).first()[0] or 1.0
+    return totals.select("queue", F.greatest(F.lit(1).cast("long"), F.round(share / F.lit(all_) * F.lit(float(SCALE))).cast("long")).alias("weight"))
+
+
+def small(df: DataFrame) -> DataFrame:
+    return F.broadcast(df) if df.count() <= BROADCAST_ROWS else df
+
+
+def with_rounds(rows: DataFrame, window: int, length: int, weights: int) -> DataFrame:
+    """A row for each unit: start and take (in its document), begin (in its queue) and round."""
+    rows = rows.withColumn("start", F.explode(F.expr(f"sequence(0L, n - 1, {length}L)"))).withColumn("take", F.least(F.col("n") - F.col("start"), F.lit(length).cast("long")))
+    rows = rows.withColumn("begin", F.col("base") + F.col("before") + F.col("start"))
+    big = f"cast(weight as decimal(20,0)) * {window}"
+    return rows.withColumn("round", F.expr(f"(cast(begin + take as decimal(20,0)) * {weights} + {big} - 1) div ({big}) - 1"))
+
+
+def begins(sums: DataFrame) -> DataFrame:
+    """round, queue, first, at: where in the stream the queue's units of a round begin.
+
+    Sums of groups of rounds are added first: a row for GROUP windows of tokens."""
+    groups = sums.groupBy((F.expr(f"round div {GROUP}")).alias("g")).agg(F.sum("n").alias("n"))
+    groups = groups.select("g", (F.sum("n").over(Window.orderBy("g")) - F.col("n")).alias("before_group"))
+    inner = Window.partitionBy("g").orderBy("round", "queue").rowsBetween(Window.unboundedPreceding, Window.currentRow)
+    rows = sums.withColumn("g", F.expr(f"round div {GROUP}")).withColumn("upto", F.sum("n").over(inner))
+    return rows.join(groups, "g").select("round", "queue", "first", (F.col("before_group") + F.col("upto") - F.col("n")).alias("at"))
+
+
+def cuts(total: int, length: int) -> list[int]:
+    """Where sequences begin from the last whole one's end on: the rest is cut at powers of two."""
+    at, rest = total // length * length, total % length
+    out = [at]
+    for bit in reversed(range(length.bit_length())):
+        if rest >> bit & 1:
+            at += 1 << bit
+            out.append(at)
+    return out
+
+
+def in_sequences(units: DataFrame, total: int, length: int) -> DataFrame:
+    """Cuts units (start, take, place in the stream) into pieces: start, length, sequence_id, offset."""
+    tail = cuts(total, length)
+    edges = F.array(*(F.lit(c).cast("long") for c in tail))
+    end = F.col("place") + F.col("take")
+    next_ = F.expr(f"(place div {length} + 1) * {length}L")
+    inner = F.filter(F.concat(F.array(F.when(next_ < tail[0], next_)), edges), lambda c: c.isNotNull() & (c > F.col("place")) & (c < end))
+    bounds = F.concat(F.array("place"), inner, F.array(end))
+    pieces = F.transform(F.sequence(F.lit(1), F.size(bounds) - 1), lambda i: F.struct(F.element_at(bounds, i).alias("a"), F.element_at(bounds, i + 1).alias("b")))
+    rows = units.withColumn("p", F.explode(pieces))
+    a = F.col("p.a")
+    in_tail = F.size(F.filter(edges, lambda c: c <= a)) - 1  # number of the short sequence
+    whole = a < tail[0]
+    sequence = F.when(whole, F.expr(f"p.a div {length}")).otherwise(F.lit(tail[0] // length) + in_tail)
+    offset = F.when(whole, a % length).otherwise(a - F.element_at(edges, F.greatest(in_tail + 1, F.lit(1))))
+    return rows.select("*", (F.col("start") + a - F.col("place")).alias("from"), (F.col("p.b") - a).alias("length"), sequence.cast("long").alias("sequence_id"), offset.cast("long").alias("offset"))
 
 
 def pack(
@@ -122,41 +137,30 @@ def pack(
     length: int = LENGTH,
     window: int = WINDOW,
     targets: dict[str | None, int] | None = None,
+    other: int = 1,
+    temper: float = 0.5,
     end_id: int = END_ID,
 ) -> DataFrame:
-    """One row per piece: doc_id, start, length, ids, doc_tokens, sequence_id, offset, queue.
-
-    targets: whole-number weights of sources; without them, the sources' own token counts."""
-    coded, queues = encode(docs, tokenizer, end_id)
+    """One row per piece: doc_id, start, length, ids, doc_tokens, sequence_id, offset, source, round."""
+    coded = encode(docs, tokenizer, end_id)
     sums = coded.groupBy("part", "queue").agg(F.sum("n").alias("n"))
     base = written(sums.withColumn("base", F.sum("n").over(Window.partitionBy("queue").orderBy("part")) - F.col("n")), "packing-base")
-    totals = [0] * queues
-    for r in base.groupBy("queue").agg(F.sum("n").alias("n")).collect():  # at most QUEUES rows
-        totals[r["queue"]] = r["n"]
-    weights = totals
-    if targets is not None:
-        named = docs.groupBy("source").count().orderBy(F.desc("count"), "source").limit(QUEUES).collect()
-        weights = [0] * queues
-        for i, r in enumerate(named):
-            weights[min(i, QUEUES - 1)] += max(1, targets.get(r["source"], 0))
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        rounds = Rounds(totals, weights, window, length)
-        for b in slices(batches, "ids"):
-            rows, chunks = [], []
-            for i, (queue, first, n, ids) in enumerate(zip(*(b.column(c).to_pylist() for c in ("queue", "first", "n", "ids")), strict=True)):
-                for start, take, seq, offset in rounds.pieces(queue, first, n):
-                    rows.append((i, start, take, n, seq, offset, queue))
-                    chunks.append(ids[4 * start : 4 * (start + take)])
-            cols = list(zip(*rows, strict=True)) or [[]] * 7
-            longs = [pa.array(c, pa.int64()) for c in cols[1:]]
-            arrays = [b.column("doc_id").take(pa.array(cols[0], pa.int64())), longs[0], longs[1], pa.array(chunks, pa.binary()), *longs[2:]]
-            yield pa.RecordBatch.from_arrays(arrays, ["doc_id", "start", "length", "ids", "doc_tokens", "sequence_id", "offset", "queue"])
-
-    # a row for each task and queue; beyond the bound a shuffled join takes its place
-    small = base.count() <= 500_000
-    placed = coded.join(F.broadcast(base.drop("n")) if small else base.drop("n"), ["part", "queue"]).withColumn("first", F.col("base") + F.col("before"))
-    id_type = coded.schema["doc_id"].dataType.simpleString()
-    return placed.select("doc_id", "queue", "first", "n", "ids").mapInArrow(
-        run, f"doc_id {id_type}, start long, length long, ids binary, doc_tokens long, sequence_id long, offset long, queue long"
+    totals = base.groupBy("queue").agg(F.sum("n").alias("n"))
+    weight = written(weigh(totals, targets, other, temper), "packing-weights")
+    weights, total = weight.agg(F.sum("weight")).first()[0] or 1, totals.agg(F.sum("n")).first()[0] or 0
+    base = small(base.join(weight, "queue").select("part", "queue", "base", "weight"))
+
+    def units(*cols: str) -> DataFrame:
+        return with_rounds(coded.select("doc_id", "part", "queue", "before", "n", *cols).join(base, ["part", "queue"]), window, length, weights)
+
+    by_round = units().groupBy("round", "queue").agg(F.sum("take").alias("n"), F.min("begin").alias("first"))
+    at = small(written(begins(by_round), "packing-rounds"))
+    placed = units("ids").join(at, ["round", "queue"]).withColumn("place", F.col("at") + F.col("begin") - F.col("first"))
+    ids = F.expr("substring(ids, cast(4 * from + 1 as int), cast(4 * length as int))")
+    return in_sequences(placed, total, length).select(
+        "doc_id", F.col("from").alias("start"), "length", ids.alias("ids"), F.col("n").alias("doc_tokens"), "sequence_id", "offset", source_of(F.col("queue")).alias("source"), "round"
     )
+
+
+def source_of(queue: Column) -> Column:
+    return F.when(queue != "", F.expr("substring(queue, 2)"))

@@ -1,12 +1,16 @@
 """Secret scans by an incremental ledger of blobs.
 
-Every text is a blob named by its SHA-256. The ledger holds, for each blob and version of the
-rules, what was found. A run looks up which blobs have no entry for its version, scans one copy
-of each, appends the findings, and joins the ledger back to all documents (paths). Copies, and
-texts of earlier runs, are never scanned again; a change of rules changes the version.
-
-Only the texts of unseen blobs move, folded to one copy per blob on the map side first. A fast
-linear-time test of a whole batch finds the few texts on which the rules run one by one.
+Every text is a blob named by its SHA-256. The ledger, a folder that outlives runs, holds for each
+blob and version of the rules what was found. A run looks up which blobs have no entry for its
+version, scans one copy of each, appends the findings, and joins the ledger back to all documents
+(paths). Copies, and texts of earlier runs, are never scanned again; a change of rules changes the
+version. A run's entries appear as a whole or, if it fails, not at all; runs that race may both
+append an entry for a blob: they are equal, and reading takes one.
+
+Texts that are new and occur once are scanned where they are. Only texts with copies move, folded
+to one for each blob on the map side first. Only documents of blobs with findings meet the ledger.
+A fast linear-time test of a whole batch finds the few texts on which the rules run one by one;
+the rules too take time in proportion to a text's length.
 
 Null texts count as empty; they and empty ones have no findings. Rows repeated have equal
 findings. Places are code points, ends exclusive. Other columns are not read.
@@ -15,16 +19,18 @@ findings. Places are code points, ends exclusive. Other columns are not read.
 from __future__ import annotations
 
 import hashlib
+import itertools
 import re
 from collections.abc import Iterator
 from dataclasses import dataclass
 
 import pyarrow as pa
 import pyarrow.compute as pc
-from pyspark.sql import Column, DataFrame
+from pyspark.errors import AnalysisException
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import key_filter, maybe_in, shared_dir, slices, whole_text
+from .common import LARGE, KeyFilter, lasting_dir, slices, spread_join, text_sha, whole_text, written
 
 #: Fixed values: (kind, pattern, letters in either case, group whose length counts, least length).
 RULES = (
@@ -32,7 +38,8 @@ RULES = (
     ("access", r"AKIA[A-Z0-9]+", False, 0, 20),
     ("hex", r"[0-9a-f]+", False, 0, 24),
     ("pem", r"-----BEGIN [A-Z ]*PRIVATE KEY-----", False, 0, 1),
-    ("jwt", r"eyJ[A-Za-z0-9_-]{8,}\.eyJ[A-Za-z0-9_-]{8,}\.[A-Za-z0-9_-]{8,}", False, 0, 1),
+    # three parts of 8 or more characters, the first two after eyJ: _tokens looks for them in whole runs
+    ("jwt", r"[A-Za-z0-9_.-]+", False, 0, 1),
     ("forge", r"gh[pousr]_[A-Za-z0-9]{36,}", False, 0, 1),
     ("chat", r"xox[abprs]-[A-Za-z0-9-]{20,}", False, 0, 1),
 )
@@ -63,11 +70,28 @@ class RuleSet:
         return out
 
 
+def _tokens(chain: str, at: int) -> Iterator[tuple[int, int]]:
+    """(start, end) of web tokens in a chain of dotted parts that starts at ``at``, left to right."""
+    parts = chain.split(".")
+    ends = list(itertools.accumulate(len(p) + 1 for p in parts))
+    i = 0
+    while i + 2 < len(parts):
+        head = parts[i].find("eyJ")
+        if 0 <= head <= len(parts[i]) - 11 and parts[i + 1].startswith("eyJ") and len(parts[i + 1]) >= 11 and len(parts[i + 2]) >= 8:
+            yield at + ends[i] - 1 - len(parts[i]) + head, at + ends[i + 2] - 1
+            i += 3
+        else:
+            i += 1
+
+
 def find(text: str, compiled: list[tuple[str, re.Pattern, int, int]]) -> list[tuple[str, int, int]]:
     """All spans, by start, then in the rules' order."""
     found = []
     for order, (kind, pattern, group, least) in enumerate(compiled):
-        found += [(m.start(), order, kind, m.end()) for m in pattern.finditer(text) if len(m[group]) >= least]
+        if kind == "jwt":
+            found += [(start, order, kind, end) for m in pattern.finditer(text) for start, end in _tokens(m[0], m.start())]
+        else:
+            found += [(m.start(), order, kind, m.end()) for m in pattern.finditer(text) if len(m[group]) >= least]
     return [(kind, start, end) for start, _, kind, end in sorted(found)]
 
 
@@ -99,32 +123,54 @@ def _scan(texts: DataFrame, rules: RuleSet) -> DataFrame:
     return texts.mapInArrow(run, ENTRY)
 
 
-def update(docs: DataFrame, ledger: str, rules: RuleSet = RuleSet()) -> DataFrame:
-    """Scan what the ledger (a folder) has not seen under these rules; its entries of this version."""
-    spark = docs.sparkSession
-    rows = docs.select(whole_text().alias("text")).withColumn("blob", F.sha2("text", 256))
-    try:
-        known = spark.read.schema(ENTRY).parquet(ledger).where(F.col("rules") == rules.version).select("blob")
-        old = not known.isEmpty()
-    except Exception as e:
-        if "PATH_NOT_FOUND" not in str(e):
-            raise
-        old = False
-    if old:
-        todo = rows.select("blob").distinct().join(known, "blob", "left_anti")
-        rows = maybe_in(rows, "blob", key_filter(todo, "blob"))
-    texts = rows.groupBy("blob").agg(F.first("text").alias("text"))
-    if old:
-        texts = texts.join(known, "blob", "left_anti")
-    _scan(texts, rules).write.mode("append").parquet(ledger)
-    return spark.read.schema(ENTRY).parquet(ledger).where(F.col("rules") == rules.version)
+class Ledger:
+    """Findings by blob, for one version of the rules, below a folder."""
+
+    def __init__(self, spark: SparkSession, folder: str | None = None, rules: RuleSet = RuleSet()):
+        self.spark, self.rules = spark, rules
+        self.path = folder or lasting_dir(spark, "secret-ledger")
+
+    def entries(self) -> DataFrame:
+        """The entries of these rules; a blob may have several, which are equal."""
+        try:
+            return self.spark.read.schema(ENTRY).parquet(self.path).where(F.col("rules") == self.rules.version)
+        except AnalysisException as e:
+            if "PATH_NOT_FOUND" not in str(e):
+                raise
+            return self.spark.createDataFrame([], ENTRY)
+
+    def update(self, docs: DataFrame) -> tuple[DataFrame, DataFrame]:
+        """Scan what has no entry; (blob, n) of all blobs of the documents, and their entries with findings."""
+        rows = docs.select(whole_text().alias("text")).withColumn("blob", F.sha2("text", 256))
+        blobs = written(rows.groupBy("blob").agg(F.count("*").alias("n")), "secret-blobs")
+        known = self.entries().select("blob")
+        seen = written(blobs.join(known, "blob", "left_semi").select("blob"), "secret-seen")
+        todo = blobs.join(seen, "blob", "left_anti")
+        aside = KeyFilter(seen.unionByName(todo.where("n > 1").select("blob")), "blob")
+        copies = aside.may(rows).groupBy("blob").agg(F.first("text").alias("text")).join(todo.select("blob"), "blob", "left_semi")
+        new = aside.never(rows).select("blob", "text").unionByName(copies.select("blob", "text"))
+        _scan(new, self.rules).write.mode("append").parquet(self.path)
+        found = self.entries().where("size(spans) > 0").join(blobs, "blob", "left_semi").dropDuplicates(["blob"])
+        return blobs, written(found, "secret-found")
+
+
+def on_paths(docs: DataFrame, blobs: DataFrame, found: DataFrame, *cols: str) -> tuple[DataFrame, DataFrame]:
+    """(rows of documents whose blob has findings, with columns of those; the other rows), each with blob."""
+    rows = docs.withColumn("blob", text_sha())
+    f = KeyFilter(found, "blob")
+    hit = found.select("blob", *cols)
+    large = found.join(blobs.where(F.col("n") >= LARGE), "blob").select("blob")
+    # the filter lets some rows through that have no findings
+    return spread_join(f.may(rows), hit, ["blob"], large, "doc_id"), f.never(rows)
 
 
 def scan(docs: DataFrame, ledger: str | None = None, rules: RuleSet = RuleSet()) -> DataFrame:
     """One row per document: doc_id, blob, spans, cover (spans merged where they overlap)."""
-    entries = update(docs, ledger or shared_dir(docs.sparkSession, "secret-ledger"), rules)
-    paths = docs.select("doc_id", F.sha2(whole_text(), 256).alias("blob"))
-    return paths.join(entries.drop("rules"), "blob").select("doc_id", "blob", "spans", "cover")
+    blobs, found = Ledger(docs.sparkSession, ledger, rules).update(docs)
+    hits, clean = on_paths(docs.select("doc_id", "text"), blobs, found, "spans", "cover")
+    none = F.array().cast(f"array<{SPAN}>")
+    hits = hits.select("doc_id", "blob", F.coalesce("spans", none).alias("spans"), F.coalesce("cover", none).alias("cover"))
+    return hits.unionByName(clean.select("doc_id", "blob", none.alias("spans"), none.alias("cover")))
 
 
 def joined(spans: Column) -> Column:
@@ -133,16 +179,25 @@ def joined(spans: Column) -> Column:
 
 def redact(docs: DataFrame, ledger: str | None = None, mark: str = "[SECRET]", rules: RuleSet = RuleSet()) -> DataFrame:
     """The documents with every finding replaced by ``mark`` (and n_chars, if there, set anew)."""
-    entries = update(docs, ledger or shared_dir(docs.sparkSession, "secret-ledger"), rules)
-    hits = entries.where(F.size("cover") > 0).select("blob", F.col("cover").alias("_cover"))
-    put = F.aggregate(
-        F.reverse("_cover"),
-        F.col("text"),
-        lambda t, s: F.concat(F.substring(t, F.lit(1), s.start), F.lit(mark), F.substring(t, s.end + 1, F.char_length(t))),
-    )
-    out = docs.withColumn("blob", F.sha2(whole_text(), 256)).join(hits, "blob", "left")
-    out = out.withColumn("text", F.when(F.col("_cover").isNull(), F.col("text")).otherwise(put))
-    if "n_chars" in docs.columns:
-        new = F.char_length("text").cast(docs.schema["n_chars"].dataType)
-        out = out.withColumn("n_chars", F.when(F.col("_cover").isNull(), F.col("n_chars")).otherwise(new))
-    return out.select(*docs.columns)
+    blobs, found = Ledger(docs.sparkSession, ledger, rules).update(docs)
+    whole = docs.select(F.struct(*docs.columns).alias("row"), "doc_id", "text")
+    hits, clean = on_paths(whole, blobs, found, "cover")
+
+    def put(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for whole in batches:
+            for b in slices([whole]):
+                out = []
+                for text, cover in zip(b.column("text").to_pylist(), b.column("cover").to_pylist(), strict=True):
+                    parts, at = [], 0
+                    for s in cover:
+                        parts += [text[at : s["start"]], mark]
+                        at = s["end"]
+                    out.append("".join([*parts, text[at:]]))
+                yield pa.RecordBatch.from_arrays([b.column("row"), pa.array(out, pa.string())], ["row", "text"])
+
+    row = docs.schema.simpleString()
+    new = hits.where("cover is not null").select("row", "text", "cover").mapInArrow(put, f"row {row}, text string")
+    length = F.char_length("text")
+    value = lambda c: F.col("text") if c == "text" else length.cast(docs.schema[c].dataType) if c == "n_chars" else F.col("row")[c]
+    old = hits.where("cover is null").select("row").unionByName(clean.select("row"))
+    return new.select(*(value(c).alias(c) for c in docs.columns)).unionByName(old.select(*(F.col("row")[c].alias(c) for c in docs.columns)))

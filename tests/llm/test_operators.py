@@ -181,11 +181,41 @@ def test_packing(spark, targets):
     assert packing.pack(frame(spark, TEXTS).limit(0)).count() == 0
 
 
-def test_rounds_keep_proportions():
-    rounds = packing.Rounds([600, 300, 100], [600, 300, 100], 50, 16)
-    for r in range(20):
-        before, after, _ = rounds.round(r)
-        assert [abs(a - b - q) <= 1 for a, b, q in zip(after, before, (30, 15, 5), strict=True)] == [True] * 3
+@pytest.mark.parametrize("targets", [{"s0": 6, "s1": 3, "s2": 1}, None, {"s1": 2}])
+def test_deficits_are_carried(spark, targets):
+    """Against a plain loop over rounds: the round and the order of every unit; a queue that still
+    holds documents is never ahead of its target and behind it by less than a unit."""
+    length, window = 64, 100
+    r = random.Random(3)
+    texts = [" ".join("word" for _ in range(r.choice([1, 5, 30, 150]))) for _ in range(90)]
+    rows = packing.pack(frame(spark, texts).coalesce(1), length=length, window=window, targets=targets).collect()
+    want = word_ids(texts, 2)
+    queues = {s: [(i, at, min(length, len(want[i]) - at)) for i in range(len(texts)) if f"s{i % 3}" == s for at in range(0, len(want[i]), length)] for s in ("s0", "s1", "s2")}
+    tokens = {s: sum(u[2] for u in q) for s, q in queues.items()}
+    weight = {s: targets.get(s, 1) if targets else max(1, round(tokens[s] ** 0.5 / sum(t**0.5 for t in tokens.values()) * packing.SCALE)) for s in queues}
+    deficit, stream, number = dict.fromkeys(queues, 0), [], 0
+    while any(queues.values()):
+        for s, q in queues.items():
+            deficit[s] += window * weight[s]
+            while q and q[0][2] * sum(weight.values()) <= deficit[s]:
+                deficit[s] -= q[0][2] * sum(weight.values())
+                stream.append((number, *q.pop(0)))
+            assert not q or deficit[s] < length * sum(weight.values())
+        number += 1
+    got = [(x["round"], x["doc_id"], k) for x in sorted(rows, key=lambda x: (x["sequence_id"], x["offset"])) for k in range(x["start"], x["start"] + x["length"])]
+    assert got == [(n, i, k) for n, i, at, take in stream for k in range(at, at + take)]
+
+
+def test_packing_keeps_rare_sources_whole(spark):
+    texts = ["a b c " * 60] + ["w " * 3000] * 12
+    rows = packing.pack(frame(spark, texts, source=lambda i: "rare" if i == 0 else "common"), length=4096, window=4096, targets={"rare": 20, "common": 1000}).collect()
+    assert len([x for x in rows if x["doc_id"] == 0]) <= 2
+
+
+def test_packing_many_sources(spark):
+    texts = [f"text {i}" for i in range(700)]
+    rows = packing.pack(frame(spark, texts, source=lambda i: f"site{i % 350}"), window=64).collect()
+    assert len({x["source"] for x in rows}) == 350 and sum(x["length"] for x in rows) == sum(map(len, word_ids(texts, 2).values()))
 
 
 def test_language(spark):
@@ -277,3 +307,191 @@ def test_nearest(spark):
     truth = nn_descent.exact(df, 10, 20)
     assert nn_descent.recall(nn_descent.nearest(df, 10, 20), truth).first()[0] >= 0.95
     assert nn_descent.nearest(df.limit(0)).count() == 0 and nn_descent.nearest(df.where("vec_id < 3"), 20, 1).count() == 6
+
+
+def test_nearest_beyond_single_precision(spark):
+    ship(spark)
+    r = np.random.default_rng(1)
+    for scale in (1e60, 1e-60):
+        m = r.standard_normal((60, 8)) * scale
+        df = spark.createDataFrame([(i, [float(x) for x in v]) for i, v in enumerate(m)], "vec_id long, embedding array<double>")
+        got = collections.defaultdict(list)
+        for x in nn_descent.nearest(df, 5, 5).collect():
+            got[x["query_id"]].append((x["rank"], x["vec_id"]))
+        for q in range(0, 60, 5):
+            s = m @ m[q]
+            s[q] = -np.inf
+            assert [c for _, c in sorted(got[q])] == np.argsort(-s)[:5].tolist()
+
+
+def test_drop_copies_keeps_every_text(spark):
+    rows = [(1, "same"), (1, "same"), (5, "A"), (5, "B"), (9, "B"), (None, "z"), (None, "z"), (None, ""), (3, None)]
+    docs = spark.createDataFrame([(i, t, k) for k, (i, t) in enumerate(rows)], "doc_id long, text string, text_sha256 int")
+    got = sorted(((r["doc_id"], r["text"]) for r in exact_dedup.drop_copies(docs).collect()), key=str)
+    assert got == sorted([(1, "same"), (3, None), (5, "A"), (9, "B"), (None, "z")], key=str)
+
+
+def test_exact_index_is_used_for_lookup(spark):
+    texts = [f"text {i % 60}" for i in range(100)] + ["hot"] * 5000
+    docs = frame(spark, texts)
+    index = exact_dedup.Index(docs, capacity=4)
+    entries = index.entries.collect()
+    slots = {r["slot"]: (r["depth"], r["bucket"], r["entries"]) for r in index.slots.collect()}
+    assert index.depth >= 4 and all(n <= 4 for _, _, n in slots.values())
+    for e in entries:
+        key = e["key"] % (1 << 64)
+        assert slots[key >> (64 - index.depth)][:2] == (e["depth"], e["bucket"]) and key >> (64 - e["depth"]) == e["bucket"] if e["depth"] else True
+    assert len(entries) == 61
+    got = {r["doc_id"]: (r["keep_id"], r["group_size"]) for r in exact_dedup.group_copies(docs, 4).collect()}
+    groups = collections.defaultdict(list)
+    for i, t in enumerate(texts):
+        groups[t].append(i)
+    assert got == {i: (max(g), len(g)) for g in groups.values() for i in g}
+
+
+def test_ngram_join_odd_rows(spark):
+    """Words that a polynomial hash modulo a power of two confuses; texts that share a doc_id; null ids."""
+    a = "a"
+    for _ in range(10):
+        a += a.translate(str.maketrans("ab", "ba"))
+    w = " ".join("abcdefghijklmnopqrstuvwxyz")
+    rows = [(1, w), (1, w), (2, w + " zz"), (5, "A"), (5, "B"), (9, "B"), (9, w + " zz yy"), (20, a), (21, a.translate(str.maketrans("ab", "ba"))), (None, "z"), (None, ""), (3, None)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    got = sorted(map(tuple, ngram_join.classes(docs).collect()), key=str)
+    want = [(1, 22, 1), (1, 22, 1), (2, 23, 1), (5, 1, 5), (5, 1, 5), (9, 1, 5), (9, 24, 1), (20, 1, 20), (21, 1, 21), (None, 1, None), (None, 0, None), (3, 0, 3)]
+    assert got == sorted(want, key=str)
+    kept = [(r["doc_id"], r["text"]) for r in ngram_join.drop_near_copies(docs).collect()]
+    assert sorted(kept, key=str) == sorted([(1, w), (5, "A"), (5, "B"), (20, rows[7][1]), (21, rows[8][1]), (None, "z"), (None, ""), (3, None)], key=str)
+
+
+def test_web_tokens_in_linear_time():
+    compiled = secrets.RuleSet().compiled()
+    plain = re.compile(r"eyJ[A-Za-z0-9_-]{8,}\.eyJ[A-Za-z0-9_-]{8,}\.[A-Za-z0-9_-]{8,}")
+    r = random.Random(1)
+    for _ in range(3000):
+        text = "".join(r.choice(["eyJ", "eyJabcdefgh", ".", "a" * 8, "x", " ", "é"]) for _ in range(r.randrange(30)))
+        assert [(s, e) for k, s, e in secrets.find(text, compiled) if k == "jwt"] == [m.span() for m in plain.finditer(text)]
+    assert secrets.find("eyJ" * 400_000, compiled) == []
+
+
+def test_ledger_outlives_runs(spark, tmp_path):
+    folder = str(tmp_path / "ledger")
+    docs = frame(spark, ["secret=abcdefgh", "clean", "secret=abcdefgh"] + ["hot secret=qwertyuiop"] * 5000)
+    first = sorted(map(tuple, secrets.scan(docs, folder).collect()))
+    size = spark.read.parquet(folder).count()
+    spark.read.parquet(folder).write.mode("append").parquet(folder)  # as if two runs had raced
+    assert sorted(map(tuple, secrets.scan(docs, folder).collect())) == first and size == 3
+    assert spark.read.parquet(folder).count() == 2 * size
+    red = {r["text"] for r in secrets.redact(docs, folder).collect()}
+    assert red == {"[SECRET]", "clean", "hot [SECRET]"} and secrets.redact(docs, folder).count() == 5003
+
+
+def test_language_alphabets(spark):
+    """Two languages whose letters are not among the most frequent of the labelled text."""
+    r = random.Random(5)
+    say = lambda letters, n: " ".join("".join(r.choice(letters) for _ in range(4)) for _ in range(n))
+    latin = {f"l{k}": say("abcdefghijklmnopqrstuvwxyz", 300) for k in range(3)}
+    m = lang_id.Model(latin | {"geo": say("აბგდევზთ", 30), "arm": say("աբգդեզէը", 30)})
+    assert m.predict([say("აბგდევზთ", 20), say("աբգդեզէը", 20)])[0] == ["geo", "arm"]
+    many = lang_id.Model({f"x{k:03}": " ".join([chr(0x4E00 + 10 * k + j) for j in range(8)] * 3) for k in range(150)})
+    assert many.predict(["".join(chr(0x4E00 + 10 * k + j) for j in range(8)) for k in (0, 70, 149)])[0] == ["x000", "x070", "x149"]
+
+
+def test_language_end_to_end(spark):
+    """The prediction of every row against a slow parser with substring tests."""
+    r = random.Random(8)
+    bits = {"xx": ["ka", "lo", "mi", "tar", "é"], "yy": ["sch", "ung", "ein", "der", "ж"]}
+    say = lambda lang: " ".join("".join(r.choice(bits[lang]) for _ in range(r.randrange(1, 4))) for _ in range(r.randrange(1, 30)))
+    langs = [r.choice(["xx", "yy"]) for _ in range(40)]
+    docs = frame(spark, [say(x) for x in langs] + ["zz 9 ka!"], lang=lambda i: langs[i] if i < 40 else None)
+    labelled = lang_id.learn(docs)
+    m = lang_id.Model(labelled)
+    got = {x["doc_id"]: x for x in lang_id.identify(docs).collect()}
+    for d in docs.collect():
+        cost = {}
+        for lang, text in labelled.items():
+            known, s = bytes(m.symbols(text)), bytes(m.symbols(d["text"]))
+            phrases, at = 0, 0
+            while at < len(s):
+                end = at + 1
+                while end < len(s) and s[at : end + 1] in known:
+                    end += 1
+                phrases, at = phrases + 1, end
+            cost[lang] = phrases * math.log2(len(known) + 2)
+        low = sorted(cost.values())
+        x = got[d["doc_id"]]
+        assert x["lang_pred"] == min(cost, key=lambda k: (cost[k], k)) and math.isclose(x["score"], 1 - low[0] / low[1], abs_tol=1e-12)
+
+
+def mixing_model():
+    r = random.Random(6)
+    words = ["".join(r.choice("abcdefg") for _ in range(r.randrange(1, 7))).encode() for _ in range(60)]
+    texts = [[r.choice(words) for _ in range(r.randrange(40))] for _ in range(40)]
+    known = context_mixing.Leaves({w: i for i, w in enumerate(words[:40])} | {context_mixing.END: 40})
+    reader = context_mixing.Reader(context_mixing.word_tree(np.arange(42) + 1), None, None, None)
+    tally = context_mixing.Tally(2 * reader.slots())
+    for t in texts:
+        reader.count(tally, *context_mixing.leaves_of([*t, context_mixing.END], known))
+    weights = np.repeat(np.array(context_mixing.START)[:, None], context_mixing.GATES, axis=1)
+    reader = context_mixing.Reader(context_mixing.word_tree(np.arange(42) + 1), tally.total(), weights, np.zeros((2, context_mixing.DEPTHS * context_mixing.BUCKETS)))
+    for t in texts:
+        ids, one, two = context_mixing.leaves_of([*t, context_mixing.END], known)
+        reader.learn(np.zeros(len(ids)), ids, one, two)
+    return reader, known, words
+
+
+def test_mixed_probabilities_of_leaves_sum_to_one():
+    reader, known, words = mixing_model()
+    past, _, _ = context_mixing.leaves_of([words[3], words[50], words[7]], known)
+    total = 0.0
+    for leaf in range(42):
+        ids = np.r_[past, leaf]
+        one, two = np.r_[42, ids[:-1]], np.r_[42, 42, ids[:-2]]
+        total += 10 ** reader.log10(np.zeros(len(ids)), ids, one, two)[-1]
+    assert math.isclose(total, 1, rel_tol=1e-5)
+
+
+def test_mixer_against_a_loop(monkeypatch):
+    """Whole texts against one decision after another, segments and escapes included."""
+    monkeypatch.setattr(context_mixing, "SEGMENT", 16)
+    reader, known, words = mixing_model()
+    r = random.Random(7)
+    texts = [b" ".join(r.choice(words) for _ in range(n)) for n in (0, 3, 30, 50)]
+    for t, got in zip(texts, context_mixing.read_texts(texts, known, np.zeros(42), reader), strict=True):
+        want, unknown = 0.0, []
+        tokens = [*t.split(), context_mixing.END]
+        ids, one, two = context_mixing.leaves_of(tokens, known)
+        for i, w in enumerate(tokens):
+            if i % 16 == 0:
+                seen = collections.Counter()
+            _, node, bit, depth, slots = reader.decisions(ids[i : i + 1], one[i : i + 1], two[i : i + 1])
+            for k in range(len(node)):
+                n0, n1 = seen[node[k], 0], seen[node[k], 1]
+                logits = [float(reader.logit[s[k]]) for s in slots] + [math.log((n1 + 0.4) / (n0 + 0.4))]
+                gates = [int(reader.gate[s[k]]) for s in slots] + [min(int(math.log2(n0 + n1 + 1)), context_mixing.GATES - 1)]
+                x = max(-12, min(12, sum(float(reader.weights[j][g]) * s for j, (g, s) in enumerate(zip(gates, logits, strict=True)))))
+                spot = min(int(depth[k]), context_mixing.DEPTHS - 1) * context_mixing.BUCKETS + round((x + 12) * (context_mixing.BUCKETS - 1) / 24)
+                a, b = reader.refined[0][spot], reader.refined[1][spot]
+                trust = 0.5 * (a + b) / (a + b + 100)
+                p = (1 - trust) / (1 + math.exp(-x)) + trust * (b + 1) / (a + b + 2)
+                want += math.log10(p if bit[k] else 1 - p)
+                seen[node[k], int(bit[k])] += 1
+            if w not in known:
+                old = len(unknown) - len(set(unknown))
+                if unknown:
+                    want += math.log10((old + 0.5) / (len(unknown) + 1) / len(set(unknown)) if w in unknown else (len(set(unknown)) + 0.5) / (len(unknown) + 1))
+                unknown.append(w)
+        assert math.isclose(got[3], want, rel_tol=1e-3, abs_tol=1e-3)
+        assert {x["word"]: x["times"] for x in got[4]} == collections.Counter(unknown)
+
+
+def test_speller_takes_long_words_in_pieces(spark):
+    words = spark.createDataFrame([(f"word{i}".encode(), 1 + i % 3) for i in range(300)], "word binary, c long")
+    ship(spark)
+    s = context_mixing.spell(words)
+    long = b"ab" * 20_000
+    got = s.log10([b"word7", long, b"zzz"])
+    assert math.isclose(got[0], s.log10([b"word7"])[0], rel_tol=1e-9) and np.isfinite(got).all() and got[1] < got[2] < 0
+    pieces = [long[i : i + context_mixing.PIECE] for i in range(0, len(long), context_mixing.PIECE)]
+    pieces[-1] += b" "
+    assert math.isclose(got[1], sum(s._piece_log10([p])[0] for p in pieces), rel_tol=1e-9)
