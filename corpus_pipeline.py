@@ -13,10 +13,14 @@ from hashadvice.llm import exact_dedup, lang_id, ngram_join, packing, secrets
 from hashadvice.llm.common import ship, written
 
 
+#: The languages that stay.
+WANTED = ("de", "en", "es", "fr")
+
+
 def language_id(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents without any letter (``und``) go."""
+    """Documents predicted to be in none of the wanted languages, or without any letter, go."""
     ship(spark)
-    return lang_id.keep_known(docs)
+    return lang_id.keep_known(docs, WANTED)
 
 
 def exact_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -38,7 +42,7 @@ def secret_scan(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def pack_sequences(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Pieces of documents in sequences of at most 4096 tokens, sources in even proportion."""
+    """Pieces of documents in sequences of at most 4096 tokens; sources in proportion to the root of their tokens."""
     ship(spark)
     return packing.pack(docs).withColumn("ids_crc32", F.crc32("ids"))
 
