@@ -2,7 +2,7 @@
 
 The text is read left to right in phrases, each the longest that occurs in the labelled text of a
 language; the language that needs the fewest, each weighed by the bits that name a place in its
-labelled text, wins. Letters are lower-cased; the DIRECT most frequent ones of the labelled text
+labelled text, wins; a symbol that a language lacks ends a phrase and belongs to none. Letters are lower-cased; the DIRECT most frequent ones of the labelled text
 are symbols, any other is spelled by the digits of its code point, so that no two letters of any
 script are alike; runs of anything else are one space. Automata become dense tables, through which
 all texts of a batch step together, in blocks of BLOCK symbols that each start anew.

@@ -411,12 +411,10 @@ def test_language_end_to_end(spark):
         cost = {}
         for lang, text in labelled.items():
             known, s = bytes(m.symbols(text)), bytes(m.symbols(d["text"]))
-            phrases, at = 0, 0
-            while at < len(s):
-                end = at + 1
-                while end < len(s) and s[at : end + 1] in known:
-                    end += 1
-                phrases, at = phrases + 1, end
+            phrases, at = 1, 0
+            for end in range(len(s)):
+                if s[at : end + 1] not in known:  # a phrase ends; a symbol that the language lacks belongs to none
+                    phrases, at = phrases + 1, end if s[end : end + 1] in known else end + 1
             cost[lang] = phrases * math.log2(len(known) + 2)
         low = sorted(cost.values())
         x = got[d["doc_id"]]
