@@ -40,7 +40,7 @@ LENGTH, WINDOW, END_ID = 4096, 65_536, 2
 IDS = np.dtype("<u4")
 ENCODED = "part int, queue string, before long, n long, ids binary"
 #: Rows of a table of sums that is broadcast at most; beyond them a shuffled join takes its place.
-BROADCAST_ROWS = 500_000
+BROADCAST_ROWS = 100_000
 #: The sum that tempered weights are scaled to; rounds of a group whose sums are added at once.
 SCALE, GROUP = 1 << 30, 4096
 
