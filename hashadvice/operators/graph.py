@@ -5,6 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from ..plans.shared import ensure_checkpoints
 from ..solvers.local import LocalGraph
 
 ENDS = ["t1", "a1", "t2", "a2"]
@@ -97,16 +98,12 @@ def faded(facts: DataFrame, half_life_days: float | None, now) -> DataFrame:
     return facts.withColumn("w", F.round(F.col("w") * F.exp(-F.log(F.lit(2.0)) * age / half_life_days)).cast("decimal(38,0)"))
 
 
-def min_labels(links: DataFrame, rounds: int = 50) -> DataFrame:
-    """node, label of links (u, v): the smallest node reached, by labels that jump along labels."""
-    spark = links.sparkSession
-    if not (spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()):
-        import tempfile
-
-        spark.sparkContext.setCheckpointDir(tempfile.mkdtemp(prefix="hashadvice-"))
+def min_labels(links: DataFrame) -> DataFrame:
+    """node, label of links (u, v): the smallest node reached, by labels that jump along labels until none moves."""
+    ensure_checkpoints(links.sparkSession)
     both = links.select("u", "v").unionByName(links.select(F.col("v").alias("u"), F.col("u").alias("v"))).distinct().checkpoint()
     labels = both.groupBy("u").agg(F.least(F.min("v"), F.col("u")).alias("label")).checkpoint()
-    for _ in range(rounds):
+    while True:
         near = both.join(labels.select(F.col("u").alias("v"), F.col("label").alias("l2")), "v").groupBy("u").agg(F.min("l2").alias("l2"))
         moved = labels.join(near, "u", "left").select("u", F.least("label", F.coalesce("l2", "label")).alias("next"), "label")
         jump = moved.select(F.col("u").alias("next"), F.col("next").alias("far"))

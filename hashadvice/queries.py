@@ -2,7 +2,8 @@
 
 from __future__ import annotations
 
-import tempfile
+import hashlib
+import time
 import uuid
 from functools import reduce
 
@@ -13,6 +14,7 @@ from .functions import sqlapi
 from .operators import graph, layouts, netcost, score, skew, theory
 from .operators.graph import ENDS, JoinGraph
 from .plans import planread
+from .plans.shared import shared_base
 from .solvers import distributed, heuristics
 from .solvers import exact as exact_mod
 from .solvers.local import LocalGraph
@@ -357,6 +359,17 @@ for _n, (_g, _sql) in GRAPHS.items():
         lambda spark, sf, g=_g: distributed.program(spark, g(spark, sf)).groupBy("kind").agg(F.count("*").alias("n"), F.sum("coefficient").alias("s"))
     )
 
+def density(spark, edges: int, tables: int = 100, budget_s: float = 5.0) -> DataFrame:
+    """Weights and seconds of exact search (with its bound) and alternating match by columns a table."""
+    rows = []
+    for cols in (1, 10, 100):
+        g = synth.random_graph(tables, edges, cols)
+        for method in ("exact", "alternating_match"):
+            a = solve(g, method, budget_s=budget_s)
+            rows.append((cols, method, a.weight, float(a.bound or 0), a.proved_optimal, a.seconds))
+    return spark.createDataFrame(rows, "max_columns int, method string, weight bigint, bound double, proved boolean, seconds double")
+
+
 query("seeds_variants_example", "SELECT * FROM (VALUES ('none', 4), ('per_seed', 6), ('after_best', 4)) v(variant, weight)")(
     lambda spark, sf: spark.createDataFrame([(c, example().captured(heuristics.seed_propagation(example(), complete=c))) for c in ("none", "per_seed", "after_best")], "variant string, weight int")
 )
@@ -368,9 +381,16 @@ query("exact_filtered", with_sql(MIX_A).replace("WITH RECURSIVE", f"WITH RECURSI
     lambda spark, sf: answer(spark, solve(filtered_graph(spark, sf).local(), "exact").weight)
 )
 query("exact_fleet")(lambda spark, sf: distributed.advise_fleet(fleet(spark, sf)).drop("seconds"))
-query("fixed_tables")(lambda spark, sf: answer(spark, solve(local(spark, sf, MIX_A), "exact", fixed={"orders": "o_custkey"}).weight))
+query("fixed_tables", A.rstrip() + f", {BRUTE.replace('WHERE i = (SELECT count(*) FROM tabs)', "WHERE i = (SELECT count(*) FROM tabs) AND m['orders'] = 'o_custkey'")} SELECT CAST(weight AS BIGINT) AS weight FROM best")(lambda spark, sf: answer(spark, solve(local(spark, sf, MIX_A), "exact", fixed={"orders": "o_custkey"}).weight))
 query("relaxed_bounds")(lambda spark, sf: (lambda g: answer(spark, solve(g, "exact").weight, loose=float(exact_mod.relaxed_bound(g)), tight=float(exact_mod.relaxed_bound(g, True))))(local(spark, sf, MIX_A)))
 query("solver_runs_mix_b")(lambda spark, sf: distributed.run_all(spark, local(spark, sf, MIX_B), sorted(SOLVERS), 100).drop("seconds"))
+for _m in MIXES:
+    query(f"solver_never_above_optimum_{_m}", with_sql(MIXES[_m]).rstrip() + f", {BRUTE} SELECT x.method, CAST(100 AS BIGINT) AS runs, CAST(weight AS BIGINT) AS weight, CAST(0 AS BIGINT) AS above FROM best, (SELECT unnest([{', '.join(repr(x) for x in sorted(SOLVERS))}]) AS method) x")(
+        lambda spark, sf, m=_m: (lambda g: (lambda best: distributed.run_all(spark, g, sorted(SOLVERS), 100).groupBy("method").agg(F.count("*").alias("runs"), F.lit(best).cast("bigint").alias("weight"), F.sum((F.col("weight") > best).cast("bigint")).alias("above")))(solve(g, "exact").weight))(local(spark, sf, MIXES[m]))
+    )
+query("solver_runs_real_like")(lambda spark, sf: (lambda g: distributed.run_all(spark, g, ["alternating_match", "table_order_match", "random_bisection", "seed_propagation", "heaviest_edge_greedy"], 100))(synth.real_like(300, 600)))
+for _m in (100, 1000, 5000, 10_000):
+    query(f"solver_density_{_m}")(lambda spark, sf, m=_m: density(spark, m))
 query("solver_box_mix_b")(lambda spark, sf: (lambda g: distributed.box(distributed.run_all(spark, g, sorted(SOLVERS), 100), solve(g, "exact").weight))(local(spark, sf, MIX_B)))
 query("bisection_spark_mix_a", A.rstrip() + f", {bisect_sql(3)} SELECT tbl, col FROM pick1 UNION ALL SELECT tbl, col FROM reply1")(lambda spark, sf: distributed.random_half_replies(mix_graph(spark, sf, MIX_A), 3))
 
@@ -436,18 +456,45 @@ query("cutover_spike", f"SELECT 'lineitem' AS tbl, 16 * sum(CASE WHEN {NODE('l_p
 ALL = [*MIX_A]
 
 
-def bucketed(spark, sf, tables: list[str], buckets: int = 8) -> dict[str, str]:
-    tag = f"ha_{abs(hash(sf)) % 10**8}_{uuid.uuid4().hex[:6]}"
-    return layouts.apply(spark, ADVISED, {t: workload.read(spark, sf, t) for t in tables}, buckets, tag)
+def bucketed(spark, sf, tables: list[str], buckets: int = 8, keys: dict[str, str] = ADVISED) -> dict[str, str]:
+    """Names of bucketed copies, written once for each state of a table's files and key."""
+    names = {}
+    for t in tables:
+        files = workload.read(spark, sf, t).select("_metadata.file_path", "_metadata.file_modification_time").agg(F.max("file_modification_time"), F.count("*")).first()
+        tag = "ha_" + hashlib.md5(repr((sf, t, keys.get(t), buckets, *files)).encode()).hexdigest()[:12]
+        if spark.catalog.tableExists(f"{tag}_{t}"):
+            names[t] = f"{tag}_{t}"
+        else:
+            names |= layouts.apply(spark, keys, {t: workload.read(spark, sf, t)}, buckets, tag)
+    return names
 
 
-def join_on(spark, sf, t, advised: bool = True) -> DataFrame:
-    names = bucketed(spark, sf, sorted({t.t1, t.t2})) if advised else None
+def join_on(spark, sf, t, advised: bool = True, names: dict[str, str] | None = None) -> DataFrame:
+    names = bucketed(spark, sf, sorted({t.t1, t.t2})) if advised and not names else names
     side = lambda s: (spark.table(names[s[0]]) if names else workload.read(spark, sf, s[0])).where(s[3]).select(F.col(s[1]).alias("k"), F.col(s[2]).alias("p"))
     a, b = (side(s) for s in t.sides)
     return a.withColumnRenamed("p", "p1").join(b.withColumnRenamed("p", "p2"), "k")
 
 
+@query("layout_seconds")
+def _(spark, sf):
+    """Seconds of each of the workload's joins on evenly dealt and on advised tables, the first run of
+    each left out; ratio (over 1: the advised layout is faster) and its rank."""
+    rows = []
+    used = sorted({x for t in ALL for x in (t.t1, t.t2)})
+    layouts_ = {"even": bucketed(spark, sf, used, keys={}), "advised": bucketed(spark, sf, used)}
+    for t in ALL:
+        took = {}
+        for kind, names in layouts_.items():
+            for _ in range(2):  # the second run counts
+                at = time.perf_counter()
+                n = join_on(spark, sf, t, names=names).agg(F.count("*"), F.count("p1"), F.count("p2")).first()[0]
+                took[kind] = time.perf_counter() - at
+        rows.append((t.id, n, took["even"], took["advised"], took["even"] / took["advised"]))
+    rows.sort(key=lambda r: -r[-1])
+    return spark.createDataFrame([(k + 1, *r) for k, r in enumerate(rows)], "rank int, id string, n bigint, even_seconds double, advised_seconds double, ratio double")
+
+
 for _t in ALL:
     query(_t.id.lower(), f"SELECT count(*) AS n, count(p1) AS n1, count(p2) AS n2 FROM (SELECT {_t.a1} AS k, {_t.p1} AS p1 FROM {_t.t1} WHERE {_t.f1}) a JOIN (SELECT {_t.a2} AS k, {_t.p2} AS p2 FROM {_t.t2} WHERE {_t.f2}) b ON a.k = b.k")(
         lambda spark, sf, t=_t: join_on(spark, sf, t).agg(F.count("*").alias("n"), F.count("p1").alias("n1"), F.count("p2").alias("n2"))
@@ -483,8 +530,7 @@ def _(spark, sf):
 
 def streamed(spark, sf) -> tuple[DataFrame, str]:
     events = workload.read(spark, sf, "events")
-    base = spark.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="hashadvice-")
-    work = f"{base.rstrip('/')}/stream-{uuid.uuid4().hex[:10]}"
+    work = f"{shared_base(spark)}/stream-{uuid.uuid4().hex[:10]}"
     daily = events.withColumn("day", F.date_trunc("day", "ts")).repartitionByRange(6, "ts").sortWithinPartitions("ts")
     daily.drop("day").write.parquet(f"{work}/in")
     log = workload.events_as_log(stream.source(spark, f"{work}/in", events.schema, 2))

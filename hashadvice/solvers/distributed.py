@@ -10,6 +10,7 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from ..operators.graph import ENDS, JoinGraph
+from ..plans.shared import ensure_checkpoints
 from ..schema import ANSWER
 from .local import LocalGraph
 from .portfolio import solve
@@ -45,41 +46,62 @@ def box(results: DataFrame, optimum: int, near: float = 0.01) -> DataFrame:
     )
 
 
-def advise_fleet(g: JoinGraph, method: str = "portfolio", budget_s: float = 60.0, limit: int = 200_000) -> DataFrame:
+#: Edges of a cluster that one task solves; larger ones are solved by rounds of joins, all together.
+TASK_EDGES = 200_000
+
+
+def advise_fleet(g: JoinGraph, method: str = "portfolio", budget_s: float = 60.0, limit: int = TASK_EDGES) -> DataFrame:
     """ANSWER rows: keys for every cluster's graph, each solved by one task.
 
-    A graph of more than ``limit`` edges does not fit one task's time: solve it with
-    dominant_match on its own; such clusters come back with one row without a key."""
+    Clusters of more than ``limit`` edges go through dominant_match and extend_rounds instead."""
 
     def one(group: pd.DataFrame) -> pd.DataFrame:
         cluster = int(group["cluster"].iloc[0])
-        if len(group) > limit:
-            return pd.DataFrame([(cluster, "too_large", 0, None, None, None, False, 0.0)], columns=[c.split()[0] for c in ANSWER.split(", ")])
         a = solve(LocalGraph(zip(*(group[c] for c in ENDS), group["weight"], strict=True)), method, budget_s=budget_s)
         rows = [(cluster, a.method, 0, t, c, a.weight, a.proved_optimal, a.seconds) for t, c in sorted(a.keys.items())]
         out = pd.DataFrame(rows, columns=["cluster", "method", "seed", "tbl", "col", "weight", "proved", "seconds"])
         out["weight"] = [__import__("decimal").Decimal(int(w)) for w in out["weight"]]
         return out
 
-    return g.edges.select("cluster", *ENDS, "weight").groupBy("cluster").applyInPandas(one, ANSWER)
-
-
-def dominant_match(g: JoinGraph, rounds: int = 100) -> DataFrame:
+    edges = g.edges.select("cluster", *ENDS, "weight")
+    sizes = edges.groupBy("cluster").count().where(F.col("count") > limit).select("cluster")
+    if sizes.isEmpty():
+        return edges.groupBy("cluster").applyInPandas(one, ANSWER)
+    ensure_checkpoints(edges.sparkSession)
+    sizes = sizes.checkpoint()
+    small = edges.join(sizes, "cluster", "left_anti").groupBy("cluster").applyInPandas(one, ANSWER)
+    return small.unionByName(advise_large(edges.join(sizes, "cluster", "left_semi")))
+
+
+def advise_large(edges: DataFrame) -> DataFrame:
+    """ANSWER rows of clusters of any size: their tables are told apart by the cluster, so all graphs
+    are parts of one."""
+    name = lambda c: F.concat(F.col("cluster").cast("string"), F.lit(":"), F.col(c))
+    one = JoinGraph(edges.select("cluster", name("t1").alias("t1"), "a1", name("t2").alias("t2"), "a2", "weight")).edges
+    g = JoinGraph(one.drop("cluster"))
+    keys = extend_rounds(g, dominant_match(g)).checkpoint()
+    end = lambda n: keys.select(F.col("tbl").alias(f"t{n}"), F.col("col").alias(f"a{n}"))
+    got = one.join(end(1), ["t1", "a1"]).join(end(2), ["t2", "a2"]).groupBy("cluster").agg(F.sum("weight").cast("decimal(38,0)").alias("weight"))
+    at = F.instr("tbl", ":")
+    rows = keys.withColumn("cluster", F.expr("cast(substring(tbl, 1, instr(tbl, ':') - 1) as bigint)")).withColumn("tbl", F.col("tbl").substr(at + 1, F.length("tbl")))
+    rows = rows.join(got, "cluster", "left")
+    values = {"method": F.lit("dominant_match"), "seed": F.lit(0), "weight": F.coalesce("weight", F.lit(0)), "proved": F.lit(False), "seconds": F.lit(0.0)}
+    rows = rows.withColumns(values)
+    return rows.select(*(F.col(c.split()[0]).cast(c.split()[1]).alias(c.split()[0]) for c in ANSWER.split(", ")))
+
+
+def dominant_match(g: JoinGraph) -> DataFrame:
     """tbl, col of a matching of at least half the largest weight, by rounds on Spark.
 
-    Each round keeps the edges that are the heaviest of both their tables and drops these tables."""
+    Each round keeps the edges that are the heaviest of both their tables and drops these tables,
+    until no edge is left; the heaviest edge of all always goes, so every round takes some."""
     edges = JoinGraph(g.edges.where("t1 != t2 and weight > 0")).edges.select(*ENDS, "weight")
     spark = edges.sparkSession
-    if not (spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()):
-        import tempfile
-
-        spark.sparkContext.setCheckpointDir(tempfile.mkdtemp(prefix="hashadvice-"))
+    ensure_checkpoints(spark)
     edges = edges.checkpoint()
     kept = None
     order = [F.desc("weight"), *map(F.col, ENDS)]
-    for _ in range(rounds):
-        if not edges.limit(1).count():
-            break
+    while edges.limit(1).count():
         both = edges.withColumn("tbl", F.explode(F.array("t1", "t2")))
         top = both.withColumn("n", F.row_number().over(Window.partitionBy("tbl").orderBy(*order))).where("n = 1")
         mutual = top.groupBy(*ENDS, "weight").agg(F.count("*").alias("n")).where("n = 2").drop("n").checkpoint()
@@ -105,16 +127,18 @@ def best_replies(g: JoinGraph, keys: DataFrame) -> DataFrame:
     return gain.withColumn("n", F.row_number().over(best)).where("n = 1").select("tbl", "col", "gain")
 
 
-def extend_rounds(g: JoinGraph, keys: DataFrame, rounds: int = 50) -> DataFrame:
-    """Extension on Spark: each round keys every table by its heaviest edge into the keyed part."""
+def extend_rounds(g: JoinGraph, keys: DataFrame) -> DataFrame:
+    """Extension on Spark: each round keys every table by its heaviest edge into the keyed part (ties:
+    the smaller names), until no table is reached."""
+    ensure_checkpoints(g.edges.sparkSession)
     e = g.edges.where("t1 != t2 and weight > 0")
     ways = e.select(F.col("t1").alias("tbl"), F.col("a1").alias("col"), F.col("t2").alias("o"), F.col("a2").alias("oc"), "weight").unionByName(
         e.select(F.col("t2").alias("tbl"), F.col("a2").alias("col"), F.col("t1").alias("o"), F.col("a1").alias("oc"), "weight")
     )
     keys = keys.select("tbl", "col")
-    for _ in range(rounds):
+    while True:
         near = ways.join(keys.select(F.col("tbl").alias("o"), F.col("col").alias("oc")), ["o", "oc"]).join(keys.select("tbl"), "tbl", "left_anti")
-        new = near.groupBy("tbl").agg(F.max_by("col", F.struct("weight")).alias("col")).checkpoint()
+        new = near.groupBy("tbl").agg(F.min_by("col", F.struct(-F.col("weight"), "col", "o", "oc")).alias("col")).checkpoint()
         if not new.limit(1).count():
             break
         keys = keys.unionByName(new)

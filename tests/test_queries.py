@@ -13,7 +13,7 @@ SAMPLE = [
     "log_runs", "join_facts", "input_bytes", "graph_edges_a", "graph_edges_merged", "graph_stats", "attr_sets", "graph_rollup", "fleet_edges", "skew_safe", "graph_filtered", "node_balance",
     "components", "column_labels", "score_compare", "gate_moves", "rent_or_buy", "exact_mix_a", "exact_filtered", "greedy_mix_b", "bisection_mix_a_0", "portfolio_mix_b", "weight_class_mix_a",
     "program_mix_a", "reduce_happy_edges", "reduce_max_rep", "reduce_matching", "relayout_bytes", "net_simulated", "net_hourly", "net_reduction", "w01", "w18", "w20", "stream_edges", "stream_hourly",
-    "stream_dedup", "synth_graph_100",
+    "stream_dedup", "synth_graph_100", "fixed_tables",
 ]
 
 
@@ -94,3 +94,39 @@ def test_distributed_solvers(spark):
     start = spark.createDataFrame([("t0", g.columns["t0"][0])], "tbl string, col string")
     grown = {r["tbl"]: r["col"] for r in distributed.extend_rounds(dg, start).collect()}
     assert grown["t0"] == g.columns["t0"][0]
+
+
+def test_large_clusters_are_solved_too(spark, sf):
+    from hashadvice.operators.score import assignment, captured
+    from hashadvice.operators.graph import JoinGraph
+    from hashadvice.solvers import distributed
+
+    fleet = library.fleet(spark, sf)
+    whole = {r["cluster"]: r for r in distributed.advise_fleet(fleet).groupBy("cluster").agg({"weight": "max"}).collect()}
+    rows = distributed.advise_fleet(fleet, limit=3).collect()
+    assert {r["cluster"] for r in rows} == set(whole) and {r["method"] for r in rows} >= {"dominant_match"}
+    one = next(r["cluster"] for r in rows if r["method"] == "dominant_match")
+    keys = {r["tbl"]: r["col"] for r in rows if r["cluster"] == one}
+    g = JoinGraph(fleet.edges.where(f"cluster = {one}").drop("cluster"))
+    assert {int(r["weight"]) for r in rows if r["cluster"] == one} == {int(captured(g, assignment(spark, keys)).first()["captured"])}
+
+
+def test_long_chains_have_one_label(spark):
+    """Longer than the rounds that labels used to take."""
+    from hashadvice.operators.graph import JoinGraph, components
+    from hashadvice.solvers import distributed
+
+    chain = JoinGraph.from_rows(spark, [(f"t{i:03}", "a", f"t{i + 1:03}", "a", 200 - i) for i in range(70)])
+    assert {r["component"] for r in components(chain).collect()} == {"t000"}
+    start = spark.createDataFrame([("t000", "a")], "tbl string, col string")
+    assert distributed.extend_rounds(JoinGraph(chain.edges.where("t1 < 't020'")), start).count() == 21
+
+
+def test_bucketed_copies_are_written_once(spark, sf):
+    first = library.bucketed(spark, sf, ["nation"])
+    assert library.bucketed(spark, sf, ["nation"]) == first
+
+
+def test_solvers_stay_below_the_optimum(spark, sf):
+    rows = library.QUERIES["solver_never_above_optimum_b"](spark, sf).collect()
+    assert rows and all(r["above"] == 0 and r["runs"] == 100 for r in rows)
