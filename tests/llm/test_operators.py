@@ -42,11 +42,16 @@ def test_exact_dedup(spark):
 
 
 def test_directory_splits_overfull_buckets(spark):
-    keys = spark.range(1000).selectExpr("xxhash64(id) AS key", "1L AS n")
-    d = exact_dedup.directory(keys, 50, 8).collect()
-    assert all(r["rows"] <= 50 for r in d) and max(r["depth"] for r in d) >= 5
-    one = exact_dedup.directory(spark.range(1).selectExpr("1L AS key", "999L AS n"), 50, 4).collect()
-    assert [(r["depth"], r["rows"]) for r in one] == [(4, 999)]
+    d, depth = exact_dedup.directory(spark.range(1000).selectExpr("xxhash64(id) AS key"), 50)
+    rows = d.collect()
+    assert all(r["entries"] <= 50 for r in rows) and max(r["depth"] for r in rows) >= 5
+    assert sorted(r["slot"] for r in rows) == list(range(1 << depth))
+    assert all(r["bucket"] == r["slot"] >> (depth - r["depth"]) for r in rows)
+    one, depth = exact_dedup.directory(spark.range(1).selectExpr("1L AS key"), 50)
+    assert [(r["depth"], r["entries"]) for r in one.collect()] == [(0, 1)] and depth == 0
+    # keys that share all but their last bits: deeper than any fixed number of slots
+    close, depth = exact_dedup.directory(spark.range(4).selectExpr("id AS key").unionByName(spark.range(2).selectExpr("shiftleft(id, 63) + 8 AS key")).where("key < 0 or key = 8"), 1)
+    assert {r["entries"] for r in close.collect()} == {1} and depth == 1
 
 
 def test_secrets(spark, tmp_path):
