@@ -146,9 +146,12 @@ class Ledger:
         known = self.entries().select("blob")
         seen = written(blobs.join(known, "blob", "left_semi").select("blob"), "secret-seen")
         todo = blobs.join(seen, "blob", "left_anti")
-        aside = KeyFilter(seen.unionByName(todo.where("n > 1").select("blob")), "blob")
-        copies = aside.may(rows).groupBy("blob").agg(F.first("text").alias("text")).join(todo.select("blob"), "blob", "left_semi")
-        new = aside.never(rows).select("blob", "text").unionByName(copies.select("blob", "text"))
+        # a text stays where it is if its blob is surely not known and not among those that have to move:
+        # new ones with copies, and new ones that the filter of known ones cannot tell from them
+        known = KeyFilter(seen, "blob")
+        move = KeyFilter(written(todo.where("n > 1").select("blob").unionByName(known.may(todo).select("blob")).distinct(), "secret-move"), "blob")
+        copies = move.may(rows).groupBy("blob").agg(F.first("text").alias("text")).join(todo.select("blob"), "blob", "left_semi")
+        new = move.never(known.never(rows)).select("blob", "text").unionByName(copies.select("blob", "text"))
         _scan(new, self.rules).write.mode("append").parquet(self.path)
         found = self.entries().where("size(spans) > 0").join(blobs, "blob", "left_semi").dropDuplicates(["blob"])
         return blobs, written(found, "secret-found")

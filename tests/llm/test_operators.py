@@ -49,9 +49,9 @@ def test_directory_splits_overfull_buckets(spark):
     assert all(r["bucket"] == r["slot"] >> (depth - r["depth"]) for r in rows)
     one, depth = exact_dedup.directory(spark.range(1).selectExpr("1L AS key"), 50)
     assert [(r["depth"], r["entries"]) for r in one.collect()] == [(0, 1)] and depth == 0
-    # keys that share all but their last bits: deeper than any fixed number of slots
-    close, depth = exact_dedup.directory(spark.range(4).selectExpr("id AS key").unionByName(spark.range(2).selectExpr("shiftleft(id, 63) + 8 AS key")).where("key < 0 or key = 8"), 1)
-    assert {r["entries"] for r in close.collect()} == {1} and depth == 1
+    # the starting guess of two bits is taken back where one is enough
+    two, depth = exact_dedup.directory(spark.range(2).selectExpr("shiftleft(id, 63) + 8 AS key"), 1)
+    assert {(r["depth"], r["entries"]) for r in two.collect()} == {(1, 1)}
 
 
 def test_secrets(spark, tmp_path):
