@@ -33,6 +33,8 @@ from .common import slices, without_rows, written
 from .common import text_sha as sha_of
 
 TRAIN_CHARS, ALL_CHARS = 40_000, 200_000
+#: Most languages whose row counts are broadcast; more are joined.
+SMALL = 100_000
 #: Symbols: space, the direct letters, the digits of others, and a filler.
 DIRECT, DIGITS = 30, 5
 DIGIT, PAD = 1 + DIRECT, 17 + DIRECT
@@ -193,9 +195,10 @@ def learn(docs: DataFrame, train_chars: int = TRAIN_CHARS) -> dict[str, str]:
     each = max(1, min(train_chars, ALL_CHARS // langs))
     want = max(64, each // 100)  # rows drawn for a language in expectation
     place = F.pmod(F.xxhash64("doc_id"), F.lit(1 << 30))
-    drawn = rows.where(F.char_length("text") > 0).withColumn("place", place).join(counts, "lang")
-    drawn = drawn.where(F.col("place") < F.least(F.lit(1.0), F.lit(float(want)) / F.col("n")) * (1 << 30) + 1)
-    drawn = drawn.select("lang", F.substring("text", 1, each).alias("text"), "place", "doc_id")
+    # a few languages hold most rows, so the rows stay where they are and the counts travel
+    counts = F.broadcast(counts) if langs <= SMALL else counts
+    drawn = rows.where(F.char_length("text") > 0).select("lang", F.substring("text", 1, each).alias("text"), place.alias("place"), "doc_id").join(counts, "lang")
+    drawn = drawn.where(F.col("place") < F.least(F.lit(1.0), F.lit(float(want)) / F.col("n")) * (1 << 30) + 1).drop("n")
     texts: dict[str, list[str]] = {}
     for r in drawn.orderBy("lang", "place", "doc_id", "text").toLocalIterator():
         if sum(map(len, texts.setdefault(r["lang"], []))) < each:
