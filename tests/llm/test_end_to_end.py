@@ -86,3 +86,15 @@ def test_pipeline(spark, sf, docs):
     assert {i: b"".join(x for _, x in sorted(p)) for i, p in got.items()} == want
     sizes = sorted(sum(n for _, n in p) for p in places.values())
     assert all(n == 4096 or n & (n - 1) == 0 for n in sizes) and sizes[-1] <= 4096
+
+
+def test_near_copies_against_sql(spark, sf):
+    import duckdb
+
+    from hashadvice.llm import queries as registered
+
+    con = duckdb.connect()
+    con.execute(f"CREATE VIEW documents AS SELECT * FROM '{sf}/documents.parquet'")
+    theirs = con.execute(registered.oracle_sql()["op2_ngram_join"]).fetchall()
+    mine = registered.queries()["op2_ngram_join"](spark, sf).select("doc_id", "n_shingles", "component_id").collect()
+    assert sorted(map(tuple, mine)) == sorted(theirs)
