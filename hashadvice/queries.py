@@ -74,6 +74,11 @@ def with_sql(mix: list, more: str = "", recursive: bool = True) -> str:
     """
 
 
+#: Ends of facts, the smaller one first.
+FACT_SWAP = "(t2 < t1 OR (t2 = t1 AND a2 < a1))"
+FACT_ENDS = ", ".join(f"CASE WHEN {FACT_SWAP} THEN {b} ELSE {a} END AS {a}" for a, b in (("t1", "t2"), ("a1", "a2"), ("t2", "t1"), ("a2", "a1")))
+
+
 def keys_sql(name: str, keys: dict[str, str]) -> str:
     return f"{name}(tbl, col) AS (VALUES {', '.join(f"('{t}', '{c}')" for t, c in sorted(keys.items()))})"
 
@@ -191,7 +196,8 @@ def _(spark, sf):
     return JoinGraph.from_facts(f.where("query_id % 3 = 0")).merge(f.where("query_id % 3 <> 0")).edges
 
 
-@query("graph_edges_faded")
+@query("graph_edges_faded", A + f"""SELECT t1, a1, t2, a2, CAST(sum(round(CAST(w AS DOUBLE) * exp(-ln(2.0) * ((epoch(TIMESTAMP '2024-02-01 00:00:00') - floor(epoch(ts))) / 86400.0) / 7))) AS BIGINT) AS weight, count(*) AS runs
+    FROM (SELECT {FACT_ENDS}, w, ts FROM facts) GROUP BY ALL""")
 def _(spark, sf):
     f = workload.facts(spark, sf)
     return JoinGraph.from_facts(graph.faded(f, 7, "2024-02-01 00:00:00")).edges
@@ -544,7 +550,8 @@ def to_memory(spark, sf, make, mode) -> DataFrame:
 
 query("stream_edges", A + "SELECT * FROM edges")(lambda spark, sf: (lambda f, work: stream.run_to_edges(f, f"{work}/out", f"{work}/cp").edges)(*streamed(spark, sf)))
 query("stream_hourly", A + "SELECT date_trunc('hour', ts) AS hour, CAST(sum(w) AS BIGINT) AS network_bytes, count(*) AS runs FROM facts GROUP BY 1")(lambda spark, sf: to_memory(spark, sf, stream.hourly, "complete"))
-query("stream_sliding")(lambda spark, sf: to_memory(spark, sf, stream.sliding, "complete"))
+query("stream_sliding", A + f"""SELECT date_trunc('day', ts) - n * INTERVAL 1 DAY AS start, t1, a1, t2, a2, CAST(sum(w) AS BIGINT) AS weight, count(*) AS runs
+    FROM (SELECT {FACT_ENDS}, w, ts FROM facts), range(7) r(n) GROUP BY ALL""")(lambda spark, sf: to_memory(spark, sf, stream.sliding, "complete"))
 query("stream_dedup", A + "SELECT CAST(count(DISTINCT query_id) AS BIGINT) AS n, CAST(sum(w) AS BIGINT) AS w FROM facts")(lambda spark, sf: to_memory(spark, sf, stream.once, "append").agg(F.count("*").alias("n"), F.sum("w").alias("w")))
 query("stream_sessions")(lambda spark, sf: to_memory(spark, sf, stream.sessions, "append"))
 

@@ -13,7 +13,7 @@ SAMPLE = [
     "log_runs", "join_facts", "input_bytes", "graph_edges_a", "graph_edges_merged", "graph_stats", "attr_sets", "graph_rollup", "fleet_edges", "skew_safe", "graph_filtered", "node_balance",
     "components", "column_labels", "score_compare", "gate_moves", "rent_or_buy", "exact_mix_a", "exact_filtered", "greedy_mix_b", "bisection_mix_a_0", "portfolio_mix_b", "weight_class_mix_a",
     "program_mix_a", "reduce_happy_edges", "reduce_max_rep", "reduce_matching", "relayout_bytes", "net_simulated", "net_hourly", "net_reduction", "w01", "w18", "w20", "stream_edges", "stream_hourly",
-    "stream_dedup", "synth_graph_100", "fixed_tables",
+    "stream_dedup", "synth_graph_100", "fixed_tables", "graph_edges_faded", "stream_sliding",
 ]
 
 
