@@ -1,4 +1,6 @@
+import datetime
 import json
+import os
 
 from pyspark.sql import functions as F
 
@@ -52,3 +54,27 @@ def test_fading_and_history(spark, sf):
     at = layouts.as_of(f.where("t1 = 'orders'"), hist).groupBy("s1").count().collect()
     assert {r["s1"] for r in at} == {"even", "hashed"}
     assert layouts.ddl({"orders": "o_custkey"}, ["orders", "part"], 8) == ["orders: CLUSTERED BY (o_custkey) INTO 8 BUCKETS", "part: EVEN"]
+
+
+def test_files_of_a_stream_are_read_in_turn(spark, sf, tmp_path, monkeypatch):
+    """Tasks finish in any order: files written backwards must lose nothing behind the watermark, and
+    results go to files, not through the driver."""
+    from hashadvice import queries as library
+
+    turn = stream.in_turn
+
+    def backwards(spark, path):
+        for k, f in enumerate(sorted(tmp_path.joinpath(path.removeprefix("file:")).glob("part-*"), reverse=True)):
+            os.utime(f, (k, k))
+        turn(spark, path)
+
+    monkeypatch.setattr(stream, "in_turn", backwards)
+    monkeypatch.setattr(stream, "run_to_memory", None)
+    assert library.QUERIES["stream_dedup"](spark, sf).first()["n"] == workload.read(spark, sf, "events").count()
+    rows = library.QUERIES["stream_sessions"](spark, sf).collect()
+    log = workload.facts(spark, sf)
+    whole = log.groupBy("cluster", F.session_window("ts", "6 hours").alias("s")).agg(F.count("*").alias("runs")).select("cluster", F.col("s.end").cast("timestamp_ntz").alias("end"), "runs")
+    whole = {(r["cluster"], r["end"], r["runs"]) for r in whole.collect()}
+    # sessions that end in the last day may still be open when the stream ends
+    closed = {x for x in whole if x[1] < max(x[1] for x in whole) - datetime.timedelta(days=1)}
+    assert closed <= {(r["cluster"], r["end"], r["runs"]) for r in rows} <= whole
