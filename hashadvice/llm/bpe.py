@@ -52,9 +52,8 @@ def span_of(enc: Encoder, text: str, start: int, end: int) -> Span:
         at = np.array([o[0] for o in e.offsets], dtype=np.int64)
         first = np.flatnonzero(np.r_[True, (word[1:] != word[:-1]) | (word[1:] < 0)]) if len(ids) else np.zeros(0, np.int64)
         return Span(start, end, ids, start + at[first], first)
-    enc.ids_of([words])
     found = [enc.known[w] for w in words]
-    enc.forget()
+    enc.known.forget()
     sizes = np.fromiter(map(len, found), dtype=np.int64, count=len(found)) // 4
     chars = np.fromiter(map(len, words), dtype=np.int64, count=len(words))
     ids = np.frombuffer(b"".join(found), dtype=IDS)

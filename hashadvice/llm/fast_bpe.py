@@ -7,7 +7,6 @@ is encoded once; any other text goes to the library whole. Ids are the library's
 
 from __future__ import annotations
 
-import itertools
 import json
 import os
 import re
@@ -18,12 +17,13 @@ import numpy as np
 
 #: The two splitting patterns of the public tokenizer files, for characters up to
 #: U+024F (letters, numbers, white space), and the characters for which they hold.
+#: Letters, the most frequent, are tried first; no other part begins with one.
 LETTER, NUMBER, SPACE = "A-Za-zªµºÀ-ÖØ-öø-ɏ", "0-9²³¹¼-¾", "\t-\r \u0085 "
 SHORT = "'s|'t|'re|'ve|'m|'ll|'d"
-WORD = re.compile(rf"{SHORT}|[{LETTER}]+|[{NUMBER}]|[^{SPACE}{LETTER}{NUMBER}]+")
-BYTE = re.compile(rf"{SHORT}| ?[{LETTER}]+| ?[{NUMBER}]+| ?[^{SPACE}{LETTER}{NUMBER}]+|[{SPACE}]+(?![^{SPACE}])|[{SPACE}]+")
-OTHER = re.compile("[^\t-\r -įı-ɏ]|<\\|")
-#: Pre-tokens kept at most; beyond it the memory is emptied and filled anew.
+WORD = re.compile(rf"[{LETTER}]+|{SHORT}|[{NUMBER}]|[^{SPACE}{LETTER}{NUMBER}]+")
+BYTE = re.compile(rf" ?[{LETTER}]+|{SHORT}| ?[{NUMBER}]+| ?[^{SPACE}{LETTER}{NUMBER}]+|[{SPACE}]+(?![^{SPACE}])|[{SPACE}]+")
+OTHER = re.compile("[^\t-\r -įı-ɏ]")
+#: Pre-tokens kept at most; beyond it those not met for longest are forgotten.
 #: Longer pre-tokens than LONG are encoded as trees of halves and not remembered.
 MOST, LONG = 400_000, 256
 
@@ -44,6 +44,33 @@ def as_bytes(ids: list[int]) -> bytes:
     return array("I", ids).tobytes() if sys.byteorder == "little" else np.array(ids, IDS).tobytes()
 
 
+class Known(dict):
+    """pre-token -> its ids, found by ``encode`` at the first use and remembered.
+
+    Two halves: when the younger one is full it becomes the older one, from which pre-tokens that
+    are met again move up, so frequent ones stay. Long ones stay until ``forget``."""
+
+    def __init__(self, encode):
+        self.encode, self.older, self.passing = encode, {}, {}
+
+    def __missing__(self, word: str) -> bytes:
+        if len(word) > LONG:
+            if word not in self.passing:
+                self.passing[word] = self.encode(word)
+            return self.passing[word]
+        found = self.older.get(word)
+        if found is None:
+            found = self.encode(word)
+        if len(self) >= MOST // 2:
+            self.older = dict(self)
+            self.clear()
+        self[word] = found
+        return found
+
+    def forget(self) -> None:
+        self.passing.clear()
+
+
 class Encoder:
     """ids of whole texts, as the library gives them without added special tokens."""
 
@@ -59,7 +86,7 @@ class Encoder:
             kind = json.load(f)
         self.lower = kind["normalizer"] is not None
         self.pattern = WORD if self.lower else BYTE
-        self.known: dict[str, bytes] = {}
+        self.known = Known(self.one)
         self.table = dict(enumerate(self.alphabet()))
         if not self.lower:
             names = self.tokenizer.get_vocab(with_added_tokens=True)
@@ -101,56 +128,29 @@ class Encoder:
                 return a[:i] + mid + b[j:]
             window *= 2
 
-    def long_word(self, word: str) -> bytes:
-        if self.lower:
+    def one(self, word: str) -> bytes:
+        """ids of one pre-token, by the model alone in byte characters; long ones as trees."""
+        if self.lower and len(word) > LONG:
             return self.whole(word)
-        return as_bytes(self.tree(word.encode().decode("latin-1").translate(self.table)))
+        mapped = word if word.isascii() and word.isalnum() else word.encode().decode("latin-1").translate(self.table)
+        return as_bytes(self.model_ids(mapped) if len(word) <= LONG else self.tree(mapped))
 
     def split(self, text: str) -> list[str] | None:
         """Pre-tokens, or None if the library must split."""
-        if OTHER.search(text):
+        if "<|" in text or OTHER.search(text):
             return None
         return self.pattern.findall(text.lower() if self.lower else text)
 
-    def learn(self, words: set[str]) -> None:
-        """Encode new pre-tokens by the model alone, in byte characters."""
-        if len(self.known) + len(words) > MOST:
-            self.known.clear()
-        ids, known, table = self.model_ids, self.known, self.table
-        for w in words:
-            known[w] = as_bytes(ids(w.encode().decode("latin-1").translate(table)))
-
     def whole(self, text: str) -> bytes:
         return as_bytes(self.tokenizer.encode(text, add_special_tokens=False).ids)
 
-    def ids_of(self, words: list[list[str] | None]) -> None:
-        """Make sure that all pre-tokens of these texts are known."""
-        seen = set(itertools.chain.from_iterable(w for w in words if w is not None))
-        new = seen.difference(self.known)
-        if not new:
-            return
-        long = {w for w in new if len(w) > LONG}
-        before = len(self.known)
-        self.learn(new - long)
-        if len(self.known) < before + len(new) - len(long):  # emptied meanwhile
-            self.learn({w for w in seen if len(w) <= LONG}.difference(self.known))
-        self.known.update((w, self.long_word(w)) for w in long)
-        self.passing = long
-
-    passing: set[str] = frozenset()
-
-    def forget(self) -> None:
-        for w in self.passing:
-            self.known.pop(w, None)
-        self.passing = frozenset()
-
     def encode_all(self, texts: list[str]) -> list[bytes]:
         """ids of each text, as little-endian unsigned 32-bit integers."""
-        parts = [self.split(t) for t in texts]
-        self.ids_of(parts)
-        known = self.known.__getitem__
-        out = [self.whole(t) if words is None else b"".join(map(known, words)) for t, words in zip(texts, parts, strict=True)]
-        self.forget()
+        known, out = self.known.__getitem__, []
+        for t in texts:
+            words = self.split(t)
+            out.append(self.whole(t) if words is None else b"".join(map(known, words)))
+        self.known.forget()
         return out
 
 

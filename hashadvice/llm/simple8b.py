@@ -42,17 +42,16 @@ def pack(values: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     v[at] = 0
     if not n:
         return np.zeros(0, np.uint64), at.astype(np.uint32), high
-    bits = np.frexp(v.astype(np.float64))[1]
+    # ids of up to ESCAPE_BITS bits are exact in float32, whose exponent is their number of bits
+    bits = ((v.astype(np.float32).view(np.int32) >> 23) - 126).clip(0).astype(np.uint8)
+    most, reach = np.r_[bits, np.zeros(COUNTS[0], np.uint8)], 1  # widest of the next ids, ``reach`` of them; zeros follow the last
     best = np.full(n, len(COUNTS) - 1)
     for s in range(len(COUNTS) - 2, -1, -1):
-        wide = np.flatnonzero(bits > WIDTHS[s])  # the next id that is too wide ends what fits
-        gaps = np.diff(np.r_[-1, wide, n + COUNTS[0]])
-        fits = gaps > COUNTS[s]
-        ends = np.cumsum(gaps)[fits] - COUNTS[s]
-        run = np.zeros(n + 1, np.int64)
-        np.add.at(run, np.minimum(ends - gaps[fits] + COUNTS[s], n), 1)
-        np.add.at(run, np.minimum(ends, n), -1)
-        best[np.cumsum(run[:n]) > 0] = s
+        while reach < COUNTS[s]:
+            more = min(reach, int(COUNTS[s]) - reach)
+            most = np.maximum(most[:-more], most[more:])
+            reach += more
+        best[most[:n] <= WIDTHS[s]] = s
     step, starts, i = COUNTS[best].tolist(), [], 0
     while i < n:
         starts.append(i)
@@ -64,8 +63,10 @@ def pack(values: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     for s in np.unique(picked):
         if WIDTHS[s]:
             rows = np.flatnonzero(picked == s)
-            part = v[starts[rows][:, None] + np.arange(COUNTS[s])] << (np.arange(COUNTS[s]) * WIDTHS[s]).astype(np.uint64)
-            words[rows] |= np.bitwise_or.reduce(part, axis=1)
+            first, part = starts[rows], words[rows]
+            for k in range(COUNTS[s]):
+                part |= v[first + k] << np.uint64(k * WIDTHS[s])
+            words[rows] = part
     return words, at.astype(np.uint32), high
 
 
