@@ -15,6 +15,8 @@ from array import array
 
 import numpy as np
 
+from .common import kept
+
 #: The two splitting patterns of the public tokenizer files, for characters up to
 #: U+024F (letters, numbers, white space), and the characters for which they hold.
 #: Letters, the most frequent, are tried first; no other part begins with one.
@@ -154,7 +156,7 @@ class Encoder:
         return out
 
 
-_encoders: dict[str, Encoder] = {}
+_encoders: dict[str, Encoder] = kept("bpe")
 
 
 def encoder(name: str) -> Encoder:

@@ -29,7 +29,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import slices, without_rows, written
+from .common import give_back, kept, lean, slices, small_batches, without_rows, written
 from .common import text_sha as sha_of
 
 TRAIN_CHARS, ALL_CHARS = 40_000, 200_000
@@ -168,7 +168,7 @@ class Model:
         return [self.langs[k] if ok else "und" for k, ok in zip(best, letters, strict=True)], np.where(letters, score, 0.0).clip(0, 1).tolist()
 
 
-_models: dict[tuple, Model] = {}
+_models: dict[tuple, Model] = kept("lang_id")
 
 
 def model(labelled: dict[str, str]) -> Model:
@@ -177,6 +177,7 @@ def model(labelled: dict[str, str]) -> Model:
     if key not in _models:
         _models.clear()
         _models[key] = Model(labelled)
+        give_back()
     return _models[key]
 
 
@@ -221,7 +222,7 @@ def identify(docs: DataFrame, labelled: dict[str, str] | None = None, text_sha:
     id_type = docs.schema["doc_id"].dataType.simpleString()
     more = [sha_of().alias("text_sha256")] if text_sha else []
     schema = f"doc_id {id_type}, held_out boolean{', text_sha256 string' if text_sha else ''}, lang_pred string, score double"
-    return docs.select("doc_id", held_out().alias("held_out"), *more, "text").mapInArrow(run, schema)
+    return docs.select("doc_id", held_out().alias("held_out"), *more, "text").mapInArrow(lean("lang_id", run), schema)
 
 
 def keep_known(docs: DataFrame, wanted: Iterable[str] | None = None) -> DataFrame:
@@ -233,5 +234,6 @@ def keep_known(docs: DataFrame, wanted: Iterable[str] | None = None) -> DataFram
     bad = F.col("lang_pred") == "und"
     if wanted is not None:
         bad = bad | ~F.col("lang_pred").isin(*wanted)
-    lost = written(found.where(bad).select("doc_id", "text_sha256").distinct(), "lang-lost")
+    with small_batches(docs.sparkSession):
+        lost = written(found.where(bad).select("doc_id", "text_sha256").distinct(), "lang-lost")
     return without_rows(docs, lost, lost.where("false"))
