@@ -104,18 +104,29 @@ class Model:
         rows, starts, at = [], [], 0
         for symbols in parts:
             step = suffix_automaton(symbols.tolist())
-            table = np.full((len(step), SYMBOLS), -1, np.int64)
+            table = np.full((len(step), SYMBOLS), -1, np.int32)
             for s, d in enumerate(step):
                 table[s, list(d)] = list(d.values())
+            step = None
             missing = table < 0
-            first = np.where(missing[0], 0, table[0])
-            table = 2 * (np.where(missing, first[None, :], table) + at) * SYMBOLS + missing
-            table[:, PAD] = 2 * (np.arange(len(step)) + at) * SYMBOLS
-            rows.append(table.astype(np.int32))
+            np.copyto(table, np.where(missing[0], 0, table[0]), where=missing)
+            table += np.int32(at)
+            table *= np.int32(2 * SYMBOLS)
+            table += missing
+            table[:, PAD] = 2 * (np.arange(len(table)) + at) * SYMBOLS
+            rows.append(table)
             starts.append(at * SYMBOLS)
             self.bits.append(math.log2(len(symbols) + 2))
-            at += len(step)
-        return np.concatenate(rows).ravel(), np.array(starts, np.int32)
+            at += len(table)
+        # each table goes once it has been copied, so that they are held about once
+        whole, at = np.empty((at, SYMBOLS), np.int32), 0
+        rows.reverse()
+        table = missing = None
+        while rows:
+            table = rows.pop()
+            whole[at : at + len(table)] = table
+            at += len(table)
+        return whole.ravel(), np.array(starts, np.int32)
 
     def symbols(self, text: str) -> np.ndarray:
         """Symbols of a text, runs of non-letters as one."""
